@@ -5,8 +5,12 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from .decontaminate import contamination
+from .linededup import dedupe_lines
 from .minhash import near_duplicates
+from .substring import digest, remove_repeats
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -17,8 +21,37 @@ def op1_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_table(spark, sf_dir, "documents"))
 
 
+def op4_suffix_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return contamination(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+
+
+def op5_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return digest(remove_repeats(_table(spark, sf_dir, "documents")))
+
+
+def op10_line_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = dedupe_lines(_table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_lines", "n_removed", F.sha2("text", 256).alias("kept_sha256"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_minhash": op1_minhash,
+    "op4_suffix_search": op4_suffix_search,
+    "op5_substring": op5_substring,
+    "op10_line_windows": op10_line_windows,
 }
 
-ORACLES: dict[str, str] = {}
+_LINE_WINDOWS_SQL = """
+WITH l AS (SELECT doc_id, text, string_split(text, chr(10)) AS ls FROM documents),
+w AS (SELECT doc_id, pos, ls[pos + 1] AS a, ls[pos + 2] AS b, ls[pos + 3] AS c FROM (SELECT doc_id, ls, unnest(range(0, len(ls) - 2)) AS pos FROM l WHERE len(ls) >= 3)),
+r AS (SELECT doc_id, pos, row_number() OVER (PARTITION BY a, b, c ORDER BY doc_id, pos) AS rn FROM w),
+gone AS (SELECT DISTINCT doc_id, unnest([pos, pos + 1, pos + 2]) AS i FROM r WHERE rn > 1),
+each AS (SELECT doc_id, unnest(ls) AS line, unnest(range(0, len(ls))) AS i FROM l),
+kept AS (SELECT e.doc_id, string_agg(e.line, chr(10) ORDER BY e.i) AS t FROM each e ANTI JOIN gone g ON e.doc_id = g.doc_id AND e.i = g.i GROUP BY e.doc_id),
+n AS (SELECT doc_id, count(*) AS n FROM gone GROUP BY doc_id)
+SELECT l.doc_id, coalesce(len(l.ls), 0)::BIGINT AS n_lines, coalesce(n.n, 0)::BIGINT AS n_removed,
+       CASE WHEN l.text IS NOT NULL THEN sha256(coalesce(kept.t, '')) END AS kept_sha256
+FROM l LEFT JOIN n ON l.doc_id = n.doc_id LEFT JOIN kept ON l.doc_id = kept.doc_id
+"""
+
+ORACLES: dict[str, str] = {"op10_line_windows": _LINE_WINDOWS_SQL}
