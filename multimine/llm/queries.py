@@ -10,7 +10,9 @@ from pyspark.sql import functions as F
 from .decontaminate import contamination
 from .linededup import dedupe_lines
 from .minhash import near_duplicates
+from .packing import pack
 from .substring import digest, remove_repeats
+from .warc import round_trip
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -21,6 +23,10 @@ def op1_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_table(spark, sf_dir, "documents"))
 
 
+def op3_hilbert_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pack(_table(spark, sf_dir, "documents"))
+
+
 def op4_suffix_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
 
@@ -29,6 +35,10 @@ def op5_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return digest(remove_repeats(_table(spark, sf_dir, "documents")))
 
 
+def op6_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return round_trip(_table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
 def op10_line_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = dedupe_lines(_table(spark, sf_dir, "documents"))
     return out.select("doc_id", "n_lines", "n_removed", F.sha2("text", 256).alias("kept_sha256"))
@@ -36,8 +46,10 @@ def op10_line_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_minhash": op1_minhash,
+    "op3_hilbert_packing": op3_hilbert_packing,
     "op4_suffix_search": op4_suffix_search,
     "op5_substring": op5_substring,
+    "op6_warc": op6_warc,
     "op10_line_windows": op10_line_windows,
 }
 
