@@ -117,22 +117,54 @@ def _similar(percent: int, words: int):
     return keep
 
 
-def _block_pairs(least: int):
-    """Pairs of one block that agree often enough and lie in different components; rows come sorted by block."""
+def _block_links(least: int, percent: int, words: int, band_rows: int):
+    """Links that join components within each block; rows come sorted by block.
 
-    def compare(rows: pa.Table) -> Iterator[pa.RecordBatch]:
-        doc, comp = rows["doc_id"].to_numpy(), rows["comp"].to_numpy()
+    A pair is looked at in its first common band only, the most alike pairs
+    first, and no longer once its members are joined, so a block gives fewer
+    links than it has members.
+    """
+
+    def compare(rows: pa.Table) -> list[tuple[int, int]]:
+        doc, comp, band = rows["doc_id"].to_numpy(), rows["comp"].to_numpy(), rows["band"][0].as_py()
         left, right = rows["is_left"].to_numpy(zero_copy_only=False), rows["is_right"].to_numpy(zero_copy_only=False)
         sig = np.frombuffer(b"".join(rows["sig"].to_pylist()), np.uint8).reshape(len(doc), -1)
-        ys = np.flatnonzero(right)
-        found_a, found_b = [], []
+        names, root = np.unique(comp, return_inverse=True)
+        if len(names) == 1:
+            return []
+        ys, pairs = np.flatnonzero(right), []
         for x in np.flatnonzero(left).tolist():
-            others = ys[(comp[ys] != comp[x]) & (doc[ys] != doc[x])]
-            hits = others[(sig[others] == sig[x]).sum(axis=1) >= least]
-            found_a.append(np.minimum(doc[hits], doc[x]))
-            found_b.append(np.maximum(doc[hits], doc[x]))
-        if found_a:
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found_a)), pa.array(np.concatenate(found_b))], names=["a", "b"])
+            others = ys[(comp[ys] != comp[x]) & (~left[ys] | (ys > x))]
+            same = sig[others] == sig[x]
+            alike = same.sum(axis=1)
+            near = alike >= least
+            if near.any():
+                common = same[near].reshape(int(near.sum()), -1, band_rows).all(axis=2).argmax(axis=1) == band
+                pairs.append(np.stack([alike[near][common], np.full(int(common.sum()), x), others[near][common]]))
+        if not pairs:
+            return []
+        pairs = np.concatenate(pairs, axis=1)
+        pairs = pairs[:, np.argsort(-pairs[0], kind="stable")]
+        head = list(range(len(names)))
+
+        def find(i: int) -> int:
+            while head[i] != i:
+                head[i] = head[head[i]]
+                i = head[i]
+            return i
+
+        texts, sets, links = rows["text"], {}, []
+        for x, y in zip(pairs[1].tolist(), pairs[2].tolist(), strict=True):
+            p, q = find(int(root[x])), find(int(root[y]))
+            if p != q:
+                for i in (x, y):
+                    if i not in sets:
+                        sets[i] = next(shingle_sets(pa.array([texts[i].as_py()]), words))
+                both = len(np.intersect1d(sets[x], sets[y], assume_unique=True))
+                if 100 * both >= percent * (len(sets[x]) + len(sets[y]) - both):
+                    head[p] = q
+                    links.append((int(doc[x]), int(doc[y])))
+        return links
 
     def run(batches):
         rest = None
@@ -140,17 +172,21 @@ def _block_pairs(least: int):
             t = pa.Table.from_batches([batch])
             rest = t if rest is None else pa.concat_tables([rest, t]).combine_chunks()
             names = [rest[c].to_numpy() for c in ("key", "i", "j")]
-            cuts = np.flatnonzero(np.any([c[1:] != c[:-1] for c in names], axis=0)) + 1
-            for a, b in zip([0, *cuts[:-1].tolist()], cuts.tolist(), strict=False):
-                yield from compare(rest.slice(a, b - a))
-            if len(cuts):
-                rest = rest.slice(int(cuts[-1]))
+            cuts = (np.flatnonzero(np.any([c[1:] != c[:-1] for c in names], axis=0)) + 1).tolist()
+            links = [x for a, b in zip([0, *cuts[:-1]], cuts, strict=False) for x in compare(rest.slice(a, b - a))]
+            if cuts:
+                rest = rest.slice(cuts[-1])
+            yield _pairs(links)
         if rest is not None and rest.num_rows:
-            yield from compare(rest)
+            yield _pairs(compare(rest))
 
     return run
 
 
+def _pairs(links: list[tuple[int, int]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([x[i] for x in links], pa.int64()) for i in (0, 1)], names=["a", "b"])
+
+
 def connected_components(scratch: Scratch, edges: DataFrame, name: str) -> DataFrame:
     """(node, label): label is the smallest node reachable over the edges (a, b).
 
@@ -188,7 +224,7 @@ def near_duplicates(docs: DataFrame, percent: int = 75, words: int = SHINGLE_WOR
     whole = signed.where("n > 0 and doc_id is not null")
     classes = scratch.save(whole.groupBy("f1", "f2", "n").agg(F.min("doc_id").alias("rep")), "classes")
     leaders = whole.join(classes.select(F.col("rep").alias("doc_id"), "f1", "f2", "n"), ["doc_id", "f1", "f2", "n"], "left_semi")
-    banded = leaders.select("doc_id", F.explode("bands").alias("key"))
+    banded = leaders.select("doc_id", F.posexplode("bands").alias("band", "key"))
     shared = banded.groupBy("key").agg(F.min("doc_id").alias("head"), F.max("doc_id").alias("last")).where("head < last").select("key", "head")
     members = scratch.save(banded.join(shared, "key"), "members")
     sigs = signed.select("doc_id", "sig").where("doc_id is not null and n > 0")
@@ -205,15 +241,14 @@ def near_duplicates(docs: DataFrame, percent: int = 75, words: int = SHINGLE_WOR
     first = scratch.save(verified(star), "links-1")
     labels = connected_components(scratch, first, "components-1")
 
-    placed = members.select("key", "doc_id").join(labels.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("key", "doc_id", F.coalesce("label", "doc_id").alias("comp"))
+    placed = members.join(labels.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("key", "band", "doc_id", F.coalesce("label", "doc_id").alias("comp"))
     placed = scratch.save(placed, "placed")
     open_keys = placed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("m")).where("lo < hi").select("key", F.ceil(F.col("m") / BLOCK_MEMBERS).cast("int").alias("chunks"))
     open_rows = placed.join(open_keys, "key").withColumn("own", F.pmod(F.xxhash64("doc_id", "key"), F.col("chunks")).cast("int"))
     open_rows = open_rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
-    open_rows = open_rows.select("key", "doc_id", "comp", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") <= F.col("other")).alias("is_left"), (F.col("own") >= F.col("other")).alias("is_right"))
-    blocks = open_rows.join(sigs, "doc_id").select("key", "i", "j", "doc_id", "comp", "is_left", "is_right", "sig").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
-    crossing = scratch.save(blocks.mapInArrow(_block_pairs(least), "a long, b long").distinct(), "crossing")
-    second = scratch.save(verified(crossing.join(star, ["a", "b"], "left_anti")), "links-2")
+    open_rows = open_rows.select("key", "band", "doc_id", "comp", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") <= F.col("other")).alias("is_left"), (F.col("own") >= F.col("other")).alias("is_right"))
+    blocks = open_rows.join(sigs, "doc_id").join(here, "doc_id").select("key", "i", "j", "band", "doc_id", "comp", "is_left", "is_right", "sig", "text").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+    second = scratch.save(blocks.mapInArrow(_block_links(least, percent, words, rows), "a long, b long").distinct(), "links-2")
     labels = connected_components(scratch, first.union(second), "components-2")
 
     rep_of = classes.join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("f1", "f2", "n", F.coalesce("label", "rep").alias("comp"))
