@@ -165,3 +165,12 @@ def sliding(op: np.ufunc, x: np.ndarray, width: int) -> np.ndarray:
         reach *= 2
     rest = width - reach
     return op(have[: len(have) - rest], have[rest:]) if rest else have
+
+
+def covered_ranges(size: int, spans: np.ndarray) -> np.ndarray:
+    """Marks of the places within any of the (start, end) rows of ``spans``."""
+    step = np.zeros(size + 1, np.int32)
+    if len(spans):
+        np.add.at(step, spans[:, 0], 1)
+        np.add.at(step, spans[:, 1], -1)
+    return np.cumsum(step[:-1]) > 0
