@@ -9,8 +9,11 @@ from pyspark.sql import functions as F
 
 from .decontaminate import contamination
 from .linededup import dedupe_lines
+from .lines import fit_lines, judge_lines
+from .lmscore import score_texts
 from .minhash import near_duplicates
 from .packing import pack
+from .secretscan import find_secrets, fit_secrets
 from .substring import digest, remove_repeats
 from .warc import round_trip
 
@@ -39,6 +42,20 @@ def op6_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return round_trip(_table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op7_trie_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return score_texts(_table(spark, sf_dir, "documents"))
+
+
+def op8_line_field(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    return judge_lines(docs, fit_lines(docs, _table(spark, sf_dir, "labels")))
+
+
+def op9_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    return find_secrets(docs, fit_secrets(docs))
+
+
 def op10_line_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = dedupe_lines(_table(spark, sf_dir, "documents"))
     return out.select("doc_id", "n_lines", "n_removed", F.sha2("text", 256).alias("kept_sha256"))
@@ -50,6 +67,9 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_suffix_search": op4_suffix_search,
     "op5_substring": op5_substring,
     "op6_warc": op6_warc,
+    "op7_trie_scores": op7_trie_scores,
+    "op8_line_field": op8_line_field,
+    "op9_secrets": op9_secrets,
     "op10_line_windows": op10_line_windows,
 }
 
