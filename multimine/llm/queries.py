@@ -13,6 +13,7 @@ from .lines import fit_lines, judge_lines
 from .lmscore import score_texts
 from .minhash import near_duplicates
 from .packing import pack
+from .perplexity import judge_perplexity
 from .secretscan import find_secrets, fit_secrets
 from .substring import digest, remove_repeats
 from .warc import round_trip
@@ -26,6 +27,10 @@ def op1_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_table(spark, sf_dir, "documents"))
 
 
+def op2_kneser_ney(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return judge_perplexity(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
 def op3_hilbert_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(_table(spark, sf_dir, "documents"))
 
@@ -63,6 +68,7 @@ def op10_line_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_minhash": op1_minhash,
+    "op2_kneser_ney": op2_kneser_ney,
     "op3_hilbert_packing": op3_hilbert_packing,
     "op4_suffix_search": op4_suffix_search,
     "op5_substring": op5_substring,
