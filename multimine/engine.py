@@ -8,6 +8,7 @@ from collections.abc import Iterable
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 from decimal import Decimal
+from functools import reduce
 from time import perf_counter
 
 from pyspark import inheritable_thread_target
@@ -177,8 +178,10 @@ class MiningSession:
             table = needed_patterns(cache.rows(q.datasets), g, self.collection.sizes)
             answer = select_answer(table, q, self.collection.sizes)
             out.answers.append(answer)
-            if materialise:
-                answer.write.format("noop").mode("overwrite").save()
+        if materialise and out.answers:
+            # one job for the whole batch: queries that read the same stored rows share the shuffle that pivots them
+            rows = [a.select(F.lit(i).alias("query_id"), "itemset", F.to_json(F.struct(*(c for c in a.columns if c != "itemset"))).alias("counts")) for i, a in enumerate(out.answers)]
+            reduce(DataFrame.union, rows).write.format("noop").mode("overwrite").save()
         out.seconds = perf_counter() - began
         out.counters = mining.COUNTERS.as_dict()
         return out
