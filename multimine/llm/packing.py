@@ -1,6 +1,6 @@
 """Token sequences of documents that lie near each other on a Hilbert curve.
 
-A document's words are hashed into a vector, which is projected to a few
+A document's tokens are hashed into a vector, which is projected to a few
 dimensions; the cell of the projection has a place on the Hilbert curve.
 Documents are range-sorted by that place, and their tokens are cut into
 sequences along the curve.  What a range leaves over is cut at powers of two,
@@ -11,6 +11,8 @@ from __future__ import annotations
 
 import math
 import os
+import re
+import struct
 import zlib
 from collections.abc import Iterator
 
@@ -27,12 +29,13 @@ SEQUENCE_TOKENS = 2048
 END_ID = 1
 HASHED, DIMENSIONS, BITS = 1024, 4, 15
 TOKENIZER = "word_bpe_49k.json"
-#: Words whose ids a worker remembers; beyond it the memory starts anew.
-REMEMBERED = 400_000
+#: Words and pieces whose ids a worker remembers; beyond it the memory starts anew.
+REMEMBERED, REMEMBERED_PIECES = 600_000, 1_000_000
 RANGE_BYTES = 16 << 20
 
 _plane = np.random.default_rng(7).standard_normal((HASHED, DIMENSIONS))
-_workers: dict[str, tuple] = {}
+_HASH_OF_ID = (K.mix64(np.arange(1 << 16, dtype=np.uint64)) % np.uint64(HASHED)).astype(np.int64)
+_workers: dict[str, WordIds] = {}
 
 
 def hilbert_keys(cells: np.ndarray, bits: int = BITS) -> np.ndarray:
@@ -63,43 +66,86 @@ def hilbert_keys(cells: np.ndarray, bits: int = BITS) -> np.ndarray:
     return key
 
 
-def curve_places(texts: pa.Array) -> np.ndarray:
-    """Hilbert key of each text; texts without words lie at the middle cell."""
-    keys = []
-    for _, _, data, offs in K.blocks(texts):
-        starts, ends, first = K.find_words(data, offs)
-        cell = (K.word_hashes(data, starts, ends, fold=True) % np.uint64(HASHED)).astype(np.int64)
-        counts = np.bincount(K.row_of_word(first) * HASHED + cell, minlength=HASHED * (len(offs) - 1)).reshape(-1, HASHED)
-        lengths = np.maximum(np.sqrt((counts * counts).sum(axis=1)), 1)
-        spot = (counts @ _plane) / lengths[:, None]
-        keys.append(hilbert_keys(((np.arctan(spot) / np.pi + 0.5) * ((1 << BITS) - 1)).astype(np.int64)))
-    return np.concatenate(keys) if keys else np.zeros(0, np.int64)
+def curve_place(ids: list[np.ndarray]) -> np.ndarray:
+    """Hilbert key of each document, by its token ids hashed into a vector; without tokens the middle cell."""
+    sizes = np.array([len(x) for x in ids], np.int64)
+    spot = np.zeros((len(ids), DIMENSIONS))
+    full = np.flatnonzero(sizes)
+    if len(full):
+        rows = _plane[_HASH_OF_ID[np.concatenate(ids)]]
+        spot[full] = np.add.reduceat(rows, (np.cumsum(sizes) - sizes)[full]) / np.sqrt(sizes[full])[:, None]
+    return hilbert_keys(((np.arctan(spot) / np.pi + 0.5) * ((1 << BITS) - 1)).astype(np.int64))
 
 
-def token_ids(texts: list[str | None], path: str) -> list[bytes]:
-    """Little-endian 16-bit ids of each text.
+def _byte_names() -> list[str]:
+    """The character that stands for each byte in byte-level vocabularies: printable ones for themselves, others from 256 on."""
+    plain = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+    others = [b for b in range(256) if b not in plain]
+    names = {b: chr(b) for b in plain} | {b: chr(256 + i) for i, b in enumerate(others)}
+    return [names[b] for b in range(256)]
 
-    The tokenizer's pieces never span white space, so words are encoded once
-    each and remembered by the worker.
-    """
-    os.environ["TOKENIZERS_PARALLELISM"] = "false"
-    if path not in _workers:
+
+_ACCENTED = [chr(c) for c in range(0xC0, 0x100) if c not in (0xD7, 0xF7)]
+_LETTERS = "a-z" + "".join(c for c in _ACCENTED if c == c.lower())
+#: Words that need no normalisation beyond lower case, and whose pieces are plain to see.
+_SIMPLE = re.compile(f"[!-&(-~{''.join(_ACCENTED)}]+")
+_PIECES = re.compile(f"[{_LETTERS}]+|[0-9]|[^{_LETTERS}0-9]+")
+_NAMES = _byte_names()
+_LEVEL = str.maketrans({c: "".join(_NAMES[b] for b in c.encode()) for c in _ACCENTED})
+
+
+class WordIds:
+    """Little-endian 16-bit ids of words, remembered; simple words go to the tokenizer's model piece by piece, others through the whole tokenizer."""
+
+    def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        coder = Tokenizer.from_file(path)
-        coder.encode_special_tokens = True
-        _workers[path] = (coder, {})
-    coder, known = _workers[path]
-    words = [(t or "").encode().split() for t in texts]
-    new = list({w for ws in words for w in ws if w not in known})
-    if len(known) + len(new) > REMEMBERED:
-        known.clear()
-        new = list({w for ws in words for w in ws})
-    for at in range(0, len(new), 20_000):
-        part = new[at : at + 20_000]
-        for w, e in zip(part, coder.encode_batch_fast([w.decode() for w in part], add_special_tokens=False), strict=True):
-            known[w] = np.array(e.ids, "<u2").tobytes()
-    return [b"".join(map(known.__getitem__, ws)) for ws in words]
+        self.coder = Tokenizer.from_file(path)
+        self.coder.encode_special_tokens = True
+        self.model = self.coder.model
+        self.words: dict[bytes, bytes] = {}
+        self.pieces: dict[str, bytes] = {}
+
+    def piece(self, text: str) -> bytes:
+        ids = self.pieces.get(text)
+        if ids is None:
+            if len(self.pieces) >= REMEMBERED_PIECES:
+                self.pieces.clear()
+            level = text if text.isascii() else text.translate(_LEVEL)
+            ids = self.pieces[text] = struct.pack(f"<{len(tokens)}H", *tokens) if (tokens := [t.id for t in self.model.tokenize(level)]) else b""
+        return ids
+
+    def learn(self, new: list[bytes]) -> None:
+        rest = []
+        for w in new:
+            text = w.decode()
+            if _SIMPLE.fullmatch(text):
+                self.words[w] = b"".join(map(self.piece, _PIECES.findall(text.lower())))
+            else:
+                rest.append((w, text))
+        for at in range(0, len(rest), 20_000):
+            part = rest[at : at + 20_000]
+            for (w, _), e in zip(part, self.coder.encode_batch_fast([t for _, t in part], add_special_tokens=False), strict=True):
+                self.words[w] = np.array(e.ids, "<u2").tobytes()
+
+    def of_texts(self, texts: list[str | None]) -> list[bytes]:
+        split = [(t or "").encode().split() for t in texts]
+        known = self.words
+        every = set().union(*split) if split else set()
+        new = [w for w in every if w not in known]
+        if len(known) + len(new) > REMEMBERED:
+            known.clear()
+            new = list(every)
+        self.learn(new)
+        return [b"".join(map(known.__getitem__, ws)) for ws in split]
+
+
+def token_ids(texts: list[str | None], path: str) -> list[bytes]:
+    """Ids of each text; the tokenizer's pieces never span white space, so words are encoded once each."""
+    os.environ["TOKENIZERS_PARALLELISM"] = "false"
+    if path not in _workers:
+        _workers[path] = WordIds(path)
+    return _workers[path].of_texts(texts)
 
 
 def _coder(path: str | None):
@@ -112,8 +158,10 @@ def _coder(path: str | None):
             texts = batch.column(1)
             for row, end, _, _ in K.blocks(texts, 1 << 21):
                 part = texts.slice(row, end - row)
-                ids = [x + tail for x in token_ids(part.to_pylist(), at)]
-                yield pa.RecordBatch.from_arrays([pa.array(curve_places(part), pa.int64()), batch.column(0).slice(row, end - row), pa.array(ids, pa.binary())], names=["place", "doc_id", "ids"])
+                ids = token_ids(part.to_pylist(), at)
+                places = curve_place([np.frombuffer(x, "<u2") for x in ids])
+                ids = [x + tail for x in ids]
+                yield pa.RecordBatch.from_arrays([pa.array(places, pa.int64()), batch.column(0).slice(row, end - row), pa.array(ids, pa.binary())], names=["place", "doc_id", "ids"])
 
     return code
 
