@@ -46,13 +46,27 @@ def signs_of(column: Column) -> Column:
     return F.transform(column, lambda x, i: F.concat(F.lit("d"), i.cast("string"), F.when(x > 0, "+").otherwise("-")))
 
 
-def build_dictionary(rows: DataFrame) -> DataFrame:
+def build_dictionary(rows: DataFrame, max_window: int = MAX_DRIVER_ITEMS) -> DataFrame:
     """(item, id, total_cnt): ids from 0 by descending count, ties by name.
 
-    The count is a plain aggregate; the ranking runs over distinct items only.
+    A dictionary of up to ``max_window`` items is ranked by one window; a larger
+    one is range-sorted, and each range numbers its items from the sum of the
+    ranges before it, so no task sees all items.
     """
-    counts = rows.groupBy("item").agg(F.count("*").alias("total_cnt"))
-    return counts.select("item", (F.row_number().over(Window.orderBy(F.desc("total_cnt"), "item")) - 1).cast("int").alias("id"), "total_cnt")
+    counts = rows.groupBy("item").agg(F.count("*").alias("total_cnt")).persist()
+    size = counts.count()
+    if size <= max_window:
+        return counts.select("item", (F.row_number().over(Window.orderBy(F.desc("total_cnt"), "item")) - 1).cast("int").alias("id"), "total_cnt")
+    ranges = max(2, size // 1_000_000)
+    ranked = counts.repartitionByRange(ranges, F.desc("total_cnt"), "item").sortWithinPartitions(F.desc("total_cnt"), "item")
+    ranked = ranked.select("item", "total_cnt", F.spark_partition_id().alias("part"), F.monotonically_increasing_id().alias("place")).persist()
+    sizes = ranked.groupBy("part").agg(F.count("*").alias("n"), F.min("place").alias("first")).orderBy("part").collect()
+    shifts, before = [], 0
+    for r in sizes:
+        shifts.append((r.part, before - r.first))
+        before += r.n
+    shift = F.broadcast(rows.sparkSession.createDataFrame(shifts, "part int, shift long"))
+    return ranked.join(shift, "part").select("item", (F.col("place") + F.col("shift")).cast("int").alias("id"), "total_cnt")
 
 
 def encode(rows: DataFrame, dictionary: DataFrame) -> DataFrame:

@@ -11,7 +11,7 @@ from multimine.cache import PatternCache
 from multimine.engine import CachePolicy, MiningSession
 from multimine.operators import mining
 from multimine.operators.algebra import is_down_closed, named, pattern_union
-from multimine.operators.encode import Collection
+from multimine.operators.encode import Collection, build_dictionary
 from multimine.plans.frontend import MiningQuery
 from multimine.plans.grid import Conjunct
 from multimine.plans.planner import MineFrequent
@@ -137,6 +137,12 @@ def test_queue_and_empty_dataset(spark):
     assert [a.count() for a in run.answers] == [3, 0] and len(session.queue) == 0
 
 
+def test_large_dictionaries_are_ranked_by_ranges(spark):
+    rows = spark.createDataFrame([("A", i, f"x{j}") for i in range(60) for j in range(i + 1)], "dataset string, tid long, item string")
+    read = lambda d: sorted((r.id, r.item, r.total_cnt) for r in d.collect())
+    assert read(build_dictionary(rows, max_window=5)) == read(build_dictionary(rows))
+
+
 def test_union_of_pattern_tables(collection):
     a, b = (named(mining.mine_frequent(collection[d], Decimal("0.3")), d) for d in "AB")
     both = pattern_union(a, b)
