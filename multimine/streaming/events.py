@@ -21,22 +21,23 @@ def deduplicated(events: DataFrame) -> DataFrame:
     return events.dropDuplicates(["event_id"])
 
 
-def _late(events: DataFrame) -> DataFrame:
-    return events.withWatermark("ts", LATE) if events.isStreaming else events
+def _late(events: DataFrame, late: str | None) -> DataFrame:
+    """A stream gets its watermark once: ``late`` is None for one that has it already."""
+    return events.withWatermark("ts", late) if events.isStreaming and late else events
 
 
-def tumbling(events: DataFrame, width: str = "7 days") -> DataFrame:
+def tumbling(events: DataFrame, width: str = "7 days", late: str | None = LATE) -> DataFrame:
     """Events by type and window."""
-    return _late(events).groupBy(F.window("ts", width), "event_type").agg(F.count("*").alias("cnt")).select(F.col("window.start").alias("start"), "event_type", "cnt")
+    return _late(events, late).groupBy(F.window("ts", width), "event_type").agg(F.count("*").alias("cnt")).select(F.col("window.start").alias("start"), "event_type", "cnt")
 
 
-def sliding(events: DataFrame, width: str = "7 days", slide: str = "1 day") -> DataFrame:
-    return _late(events).groupBy(F.window("ts", width, slide), "event_type").agg(F.count("*").alias("cnt")).select(F.col("window.start").alias("start"), "event_type", "cnt")
+def sliding(events: DataFrame, width: str = "7 days", slide: str = "1 day", late: str | None = LATE) -> DataFrame:
+    return _late(events, late).groupBy(F.window("ts", width, slide), "event_type").agg(F.count("*").alias("cnt")).select(F.col("window.start").alias("start"), "event_type", "cnt")
 
 
-def sessions(events: DataFrame, gap: str = "6 hours") -> DataFrame:
+def sessions(events: DataFrame, gap: str = "6 hours", late: str | None = LATE) -> DataFrame:
     """Baskets of event types by user and session."""
-    out = _late(events).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.sort_array(F.collect_set("event_type")).alias("items"), F.count("*").alias("n_events"))
+    out = _late(events, late).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.sort_array(F.collect_set("event_type")).alias("items"), F.count("*").alias("n_events"))
     return out.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "items", "n_events")
 
 

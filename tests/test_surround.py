@@ -56,10 +56,15 @@ def test_stream_equals_batch(spark, tmp_path):
     events = table(spark, FOLDER, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     source = str(tmp_path / "events")
     events.repartition(1).write.parquet(source)
-    q = streams.tumbling(streams.deduplicated(stream_events(spark, source))).writeStream.format("memory").queryName("weeks").outputMode("complete").option("checkpointLocation", str(tmp_path / "c1")).trigger(availableNow=True).start()
+    q = streams.tumbling(streams.deduplicated(stream_events(spark, source)), late=None).writeStream.format("memory").queryName("weeks").outputMode("append").option("checkpointLocation", str(tmp_path / "c1")).trigger(availableNow=True).start()
     q.awaitTermination(120)
     key = lambda df: sorted((r.start, r.event_type, r.cnt) for r in df.collect())
-    assert key(spark.table("weeks")) == key(streams.tumbling(events))
+    # windows that the watermark has passed are out, and equal the batch's
+    done = key(spark.table("weeks"))
+    assert done and set(done) <= set(key(streams.tumbling(events)))
+    q = streams.tumbling(stream_events(spark, source)).writeStream.format("memory").queryName("all_weeks").outputMode("complete").option("checkpointLocation", str(tmp_path / "c3")).trigger(availableNow=True).start()
+    q.awaitTermination(120)
+    assert key(spark.table("all_weeks")) == key(streams.tumbling(events))
     seen = []
     streams.refresh(stream_events(spark, source), lambda batch, number: seen.append(batch.count()), str(tmp_path / "c2")).awaitTermination(120)
     streams.refresh(stream_events(spark, source), lambda batch, number: seen.append(batch.count()), str(tmp_path / "c2")).awaitTermination(120)
