@@ -53,6 +53,20 @@ def text_bytes(docs: DataFrame, column: str = "text") -> int:
     return int(docs.select(F.sum(F.octet_length(column)).alias("b")).first()["b"] or 0)
 
 
+def hash_sample(rows: DataFrame, least_first: list, size: int, total: int, keep=None) -> DataFrame:
+    """At most ``size`` rows, those of smallest hash of doc_id; ``total``: how many there are to choose from.
+
+    A bound on the hash leaves about four times as many as asked for, before
+    ``keep`` is tested and before anything is sorted, so what meets in one task
+    doesn't grow with the input.
+    """
+    if total > 4 * size:
+        rows = rows.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < max(1, (4 * size << 30) // total))
+    if keep is not None:
+        rows = rows.where(keep)
+    return rows.orderBy(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)), "doc_id", *least_first).limit(size)
+
+
 class Batches:
     """Documents dealt into batches by a hash of their content and id, kept as a bucketed table.
 

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .common import small_arrow_batches
+from .common import hash_sample, small_arrow_batches
 
 # Fixed values of the patterns.
 KEYWORDS = (b"password", b"passwd", b"secret", b"token", b"apikey", b"api_key")
@@ -234,7 +234,8 @@ def fit_secrets(docs: DataFrame) -> CharNet | None:
     """
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where(F.octet_length("text").between(1, SAMPLE_BYTES))
     likely = F.col("text").rlike("AKIA[A-Z0-9]{12}|[0-9a-f]{32}|(?i:(?:password|passwd|secret|token|api_?key)[\"']?\\x20*[:=])")
-    rows = [r.text for side in (likely, ~likely) for r in texts.where(side).orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(SAMPLE_DOCS).select("text").toLocalIterator()]
+    many = texts.agg(F.count_if(likely).alias("with"), F.count_if(~likely).alias("without")).first()
+    rows = [r.text for side, n in ((likely, many["with"]), (~likely, many["without"])) for r in hash_sample(texts, ["text"], SAMPLE_DOCS, n, side).select("text").toLocalIterator()]
     rng = np.random.default_rng(3)
     xs, ys = [np.zeros((0, BEFORE + INSIDE), np.int64)], [np.zeros(0, np.int64)]
     for _, _, data, offs in K.blocks(pa.array(rows, pa.large_string())):
