@@ -31,7 +31,7 @@ def run(collection: Collection, kind: str, queries: list, size: int, method: str
     levels = dict.fromkeys("ABCD", LEVEL[kind])
     for ref in collection.refs.values():  # counts of single items are part of the work
         ref.histogram.clear()
-    session = MiningSession(collection, CachePolicy.setting(setting, levels), max_len=3)
+    session = MiningSession(collection, CachePolicy.setting(setting, levels))
     return Measures.of([session.run_batch(b, method) for b in batches(queries, size)])
 
 
@@ -57,7 +57,7 @@ def main() -> None:
             notes[f"{kind}_{method.lower()}_{setting.lower()}"] = {"operators": m.operators, "scans": m.scans, "candidates": m.candidates, "precolored": round(m.precolored_share, 3)}
         t = time.perf_counter()
         for name in ("levelwise", "two_scan"):
-            mining.mine_frequent(collection["A"], LEVEL[kind], 3, name).write.format("noop").mode("overwrite").save()
+            mining.mine_frequent(collection["A"], LEVEL[kind], engine=name).write.format("noop").mode("overwrite").save()
             seconds[f"{kind}_mine_{name}"] = round(time.perf_counter() - t, 3)
             t = time.perf_counter()
         if full:

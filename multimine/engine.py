@@ -258,8 +258,8 @@ class QueryQueue:
         return len(self.held)
 
 
-def open_session(spark: SparkSession, folder: str, group: str, setting: str = "I", level: str = "0.03", max_len: int | None = 3, engine: str = "levelwise") -> MiningSession:
-    """A session over a group of datasets, under one of the four cache settings."""
+def open_session(spark: SparkSession, folder: str, group: str, setting: str = "I", level: str = "0.03", max_len: int | None = None, engine: str = "levelwise") -> MiningSession:
+    """A session over a group of datasets, under one of the four cache settings; ``max_len`` cuts patterns only if it is given."""
     from .sources.datasets import GROUPS
 
     collection = Collection(GROUPS[group](spark, folder))

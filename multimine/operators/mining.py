@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.predicate import least_count
-from .encode import DatasetRef
+from .encode import BLOCK_ROWS, DatasetRef, to_blocks
 
 PATTERNS = "itemset array<int>, len int, cnt long"
 #: Bytes of candidates that may be broadcast.
@@ -179,8 +179,11 @@ def two_scan(ref: DatasetRef, alpha: Decimal, least: int, max_len: int | None =
     """Each block is mined alone at the same share, the union of what was found is counted exactly: two scans in all.
 
     A set that is frequent overall is frequent in some block at the same share.
+    Blocks of few transactions would let every set of a transaction pass, so a
+    dataset of few blocks is cut into full ones again.
     """
     share = float(alpha)
+    blocks = to_blocks(ref.baskets.coalesce(max(1, ref.n // BLOCK_ROWS))) if ref.n < 64 * BLOCK_ROWS else ref.blocks
 
     def run(batches):
         for b in batches:
@@ -199,7 +202,7 @@ def two_scan(ref: DatasetRef, alpha: Decimal, least: int, max_len: int | None =
                     k += 1
 
     COUNTERS.scan(ref, 0)
-    found = ref.blocks.mapInArrow(run, "itemset array<int>").distinct().toArrow()["itemset"].to_pylist()
+    found = blocks.mapInArrow(run, "itemset array<int>").distinct().toArrow()["itemset"].to_pylist()
     return within_sets(ref, least, [tuple(x) for x in found])
 
 

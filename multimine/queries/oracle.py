@@ -60,21 +60,32 @@ def column_sql(c: Conjunct) -> str:
     return "(" + " AND ".join(compare_sql(d, ">=", t) for d, t in c.cells) + ")"
 
 
-def counts_sql(group: str, datasets, max_len: int = 3, least: Decimal | None = None) -> str:
+def counts_sql(group: str, datasets, max_len: int | None = 3, least: Decimal | None = None) -> str:
     """CTEs t, z (sizes), s (dataset, itemset, len, c) and w (one row for each itemset: c_<d>, n_<d>).
 
     least: items below it in every dataset are left out, as no answer has them.
+    Without ``max_len`` itemsets grow by recursion (the statement has to begin
+    with WITH RECURSIVE), and whole itemsets below ``least`` in every dataset
+    are left out as well.
     """
     keep = f"WHERE c * 1000000 >= {_e6(least)} * n" if least else ""
     parts = ["SELECT dataset, item AS itemset, 1 AS len, count(*) AS c FROM x GROUP BY ALL"]
-    if max_len > 1:
+    if max_len is None:
+        often = f"QUALIFY max(c * 1000000 >= {_e6(least)} * n) OVER (PARTITION BY itemset)" if least else ""
+        grown = f"""g AS (SELECT dataset, tid, item AS itemset, item AS last, 1 AS len FROM x UNION ALL SELECT dataset, tid, itemset, last, len FROM (
+SELECT g.dataset, g.tid, g.itemset || '|' || x.item AS itemset, x.item AS last, g.len + 1 AS len, z.n, count(*) OVER (PARTITION BY g.dataset, g.itemset, x.item) AS c FROM g JOIN x ON g.dataset = x.dataset AND g.tid = x.tid AND x.item > g.last JOIN z ON z.dataset = g.dataset) {often}),
+"""
+        parts = ["SELECT dataset, itemset, len, count(*) AS c FROM g GROUP BY ALL"]
+    else:
+        grown = ""
+    if max_len is not None and max_len > 1:
         parts.append("SELECT a.dataset, a.item || '|' || b.item AS itemset, 2 AS len, count(*) AS c FROM x a JOIN x b ON a.dataset = b.dataset AND a.tid = b.tid AND a.item < b.item GROUP BY ALL")
-    if max_len > 2:
+    if max_len is not None and max_len > 2:
         parts.append("SELECT a.dataset, a.item || '|' || b.item || '|' || d.item AS itemset, 3 AS len, count(*) AS c FROM x a JOIN x b ON a.dataset = b.dataset AND a.tid = b.tid AND a.item < b.item JOIN x d ON b.dataset = d.dataset AND b.tid = d.tid AND b.item < d.item GROUP BY ALL")
     names = ", ".join(f"'{d}'" for d in datasets)
     return f"""t AS MATERIALIZED (SELECT * FROM ({GROUP_SQL[group]}) WHERE dataset IN ({names})), z AS (SELECT dataset, count(DISTINCT tid) AS n FROM t GROUP BY ALL),
 x AS MATERIALIZED (SELECT t.* FROM t JOIN (SELECT DISTINCT item FROM (SELECT dataset, item, count(*) AS c FROM t GROUP BY ALL) JOIN z USING (dataset) {keep}) USING (item)),
-s AS MATERIALIZED ({' UNION ALL '.join(parts)}),
+{grown}s AS MATERIALIZED ({' UNION ALL '.join(parts)}),
 w AS (SELECT itemset, len, {', '.join(f"max(c) FILTER (dataset = '{d}') AS c_{d}" for d in datasets)}, {', '.join(f"(SELECT max(n) FROM z WHERE dataset = '{d}') AS n_{d}" for d in datasets)} FROM s GROUP BY itemset, len)"""
 
 
@@ -92,7 +103,7 @@ def answer_sql(group: str, q: MiningQuery, fill: str = "necessary") -> str:
         else:
             asks = " OR ".join(column_sql(c) for c in columns if c.get(d) is not None) or "false"
             shown.append(f"CASE WHEN {asks} THEN coalesce(c_{d}, -1) ELSE -1 END AS cnt_{d}")
-    return f"WITH {counts_sql(group, q.datasets, q.max_len, _least_positive(q))} SELECT itemset, len, {', '.join(shown)}, {', '.join(f'n_{d}' for d in q.datasets)} FROM w WHERE {condition_sql(q.condition)}"
+    return f"WITH {'RECURSIVE ' if q.max_len is None else ''}{counts_sql(group, q.datasets, q.max_len, _least_positive(q))} SELECT itemset, len, {', '.join(shown)}, {', '.join(f'n_{d}' for d in q.datasets)} FROM w WHERE {condition_sql(q.condition)}"
 
 
 def union_sql(group: str, queries: list[MiningQuery]) -> str:

@@ -60,7 +60,7 @@ TEMPLATES = {"t0": t0, "t1": t1, "t2": t2, "t3": t3, "t4": t4, "t5": t5, "t6": t
 RANGES = {"sparse": ((20, 90), (10, 20)), "dense": ((600, 900), (100, 500))}
 
 
-def query(name: str, thresholds, max_len: int | None = 3) -> MiningQuery:
+def query(name: str, thresholds, max_len: int | None = None) -> MiningQuery:
     return MiningQuery.of(TEMPLATES[name](*thresholds), "ABCD", max_len)
 
 
@@ -73,14 +73,14 @@ def draw(rng: random.Random, kind: str) -> tuple[str, str, str, str]:
     return (*up, *down)
 
 
-def random_queries(kind: str, count: int = 24, seed: int = 1, max_len: int | None = 3) -> list[MiningQuery]:
+def random_queries(kind: str, count: int = 24, seed: int = 1, max_len: int | None = None) -> list[MiningQuery]:
     """The first workload: templates and thresholds at random."""
     rng = random.Random(seed)
     names = ["t0", "t1", "t2", "t3", "t4", "t5", "t6"]
     return [query(rng.choice(names), draw(rng, kind), max_len) for _ in range(count)]
 
 
-def session_queries(kind: str, sessions: int = 24, each: int = 6, seed: int = 2, max_len: int | None = 3) -> list[MiningQuery]:
+def session_queries(kind: str, sessions: int = 24, each: int = 6, seed: int = 2, max_len: int | None = None) -> list[MiningQuery]:
     """The second workload: sessions of one template each, dealt so that a batch takes from different sessions."""
     rng = random.Random(seed)
     names = ["t0", "t1", "t2", "t3", "t4", "t5", "t6"]
@@ -88,7 +88,7 @@ def session_queries(kind: str, sessions: int = 24, each: int = 6, seed: int = 2,
     return [row[i] for i in range(each) for row in rows]
 
 
-def drift(name: str, start, steps: int, max_len: int | None = 3) -> list[MiningQuery]:
+def drift(name: str, start, steps: int, max_len: int | None = None) -> list[MiningQuery]:
     """One user's session: thresholds moved down step by step."""
     a1, a2, b1, b2 = (float(x) for x in start)
     return [query(name, tuple(f"{x * (1 - 0.05 * i):.6f}" for x in (a1, a2, b1, b2)), max_len) for i in range(steps)]
