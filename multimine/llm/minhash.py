@@ -117,11 +117,11 @@ def _similar(percent: int, words: int):
     return keep
 
 
-def _block_links(least: int, percent: int, words: int, band_rows: int):
+def _block_links(least: int, percent: int, words: int):
     """Links that join components within each block; rows come sorted by block.
 
-    A pair is looked at in its first common band only, the most alike pairs
-    first, and no longer once its members are joined, so a block gives fewer
+    A pair is looked at in its first common band only (by the keys that make
+    the groups, not by the shortened coordinates), the most alike pairs first, and no longer once its members are joined, so a block gives fewer
     links than it has members.
     """
 
@@ -129,17 +129,17 @@ def _block_links(least: int, percent: int, words: int, band_rows: int):
         doc, comp, band = rows["doc_id"].to_numpy(), rows["comp"].to_numpy(), rows["band"][0].as_py()
         left, right = rows["is_left"].to_numpy(zero_copy_only=False), rows["is_right"].to_numpy(zero_copy_only=False)
         sig = np.frombuffer(b"".join(rows["sig"].to_pylist()), np.uint8).reshape(len(doc), -1)
+        keys = rows["bands"].combine_chunks().flatten().to_numpy().reshape(len(doc), -1)
         names, root = np.unique(comp, return_inverse=True)
         if len(names) == 1:
             return []
         ys, pairs = np.flatnonzero(right), []
         for x in np.flatnonzero(left).tolist():
             others = ys[(comp[ys] != comp[x]) & (~left[ys] | (ys > x))]
-            same = sig[others] == sig[x]
-            alike = same.sum(axis=1)
+            alike = (sig[others] == sig[x]).sum(axis=1)
             near = alike >= least
             if near.any():
-                common = same[near].reshape(int(near.sum()), -1, band_rows).all(axis=2).argmax(axis=1) == band
+                common = (keys[others[near]] == keys[x]).argmax(axis=1) == band
                 pairs.append(np.stack([alike[near][common], np.full(int(common.sum()), x), others[near][common]]))
         if not pairs:
             return []
@@ -227,7 +227,7 @@ def near_duplicates(docs: DataFrame, percent: int = 75, words: int = SHINGLE_WOR
     banded = leaders.select("doc_id", F.posexplode("bands").alias("band", "key"))
     shared = banded.groupBy("key").agg(F.min("doc_id").alias("head"), F.max("doc_id").alias("last")).where("head < last").select("key", "head")
     members = scratch.save(banded.join(shared, "key"), "members")
-    sigs = signed.select("doc_id", "sig").where("doc_id is not null and n > 0")
+    sigs = signed.select("doc_id", "sig", "bands").where("doc_id is not null and n > 0")
 
     here = scratch.save(texts.where("doc_id is not null").join(members.select("doc_id").distinct(), "doc_id", "left_semi"), "candidates")
 
@@ -247,8 +247,8 @@ def near_duplicates(docs: DataFrame, percent: int = 75, words: int = SHINGLE_WOR
     open_rows = placed.join(open_keys, "key").withColumn("own", F.pmod(F.xxhash64("doc_id", "key"), F.col("chunks")).cast("int"))
     open_rows = open_rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
     open_rows = open_rows.select("key", "band", "doc_id", "comp", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") <= F.col("other")).alias("is_left"), (F.col("own") >= F.col("other")).alias("is_right"))
-    blocks = open_rows.join(sigs, "doc_id").join(here, "doc_id").select("key", "i", "j", "band", "doc_id", "comp", "is_left", "is_right", "sig", "text").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
-    second = scratch.save(blocks.mapInArrow(_block_links(least, percent, words, rows), "a long, b long").distinct(), "links-2")
+    blocks = open_rows.join(sigs, "doc_id").join(here, "doc_id").select("key", "i", "j", "band", "doc_id", "comp", "is_left", "is_right", "sig", "bands", "text").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+    second = scratch.save(blocks.mapInArrow(_block_links(least, percent, words), "a long, b long").distinct(), "links-2")
     labels = connected_components(scratch, first.union(second), "components-2")
 
     rep_of = classes.join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("f1", "f2", "n", F.coalesce("label", "rep").alias("comp"))
