@@ -155,7 +155,7 @@ def windows(data: np.ndarray, offs: np.ndarray, spans: np.ndarray) -> np.ndarray
 
 
 class CharNet(NamedTuple):
-    """Filters over characters, weights of their maxima, calibration (slope, offset) and threshold."""
+    """Filters over characters, weights of their maxima, calibration (slope, offset), threshold and its precision on the held-out half."""
 
     filters: np.ndarray
     bias: np.ndarray
@@ -164,6 +164,7 @@ class CharNet(NamedTuple):
     slope: float
     shift: float
     threshold: float
+    precision: float = 0.0
 
 
 def _convolve(filters: np.ndarray, x: np.ndarray) -> np.ndarray:
@@ -223,7 +224,9 @@ def train(x: np.ndarray, y: np.ndarray, rounds: int = 150, recall: float = RECAL
         d = np.linalg.solve(h, [((prob - truth) * score).sum() + 1e-3 * (slope - 1), (prob - truth).sum()])
         slope, shift = slope - d[0], shift - d[1]
     net = net._replace(slope=float(slope), shift=float(shift))
-    return net._replace(threshold=max(0.5, float(np.quantile(probabilities(net, x[~half])[truth == 1], 1 - recall))))
+    p = probabilities(net, x[~half])
+    net = net._replace(threshold=float(np.quantile(p[truth == 1], 1 - recall, method="lower")))
+    return net._replace(precision=float(truth[p >= net.threshold].mean()))
 
 
 def fit_secrets(docs: DataFrame) -> CharNet | None:

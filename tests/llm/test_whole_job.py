@@ -3,7 +3,7 @@
 import numpy as np
 import pyarrow as pa
 
-from multimine.llm import minhash
+from multimine.llm import minhash, secretscan
 
 
 def test_a_pair_is_verified_although_an_earlier_band_agrees_in_eight_bits(spark):
@@ -20,3 +20,18 @@ def test_a_pair_is_verified_although_an_earlier_band_agrees_in_eight_bits(spark)
     rows = spark.createDataFrame([(0, z), (1, texts[0]), (2, texts[1 + found[0]])], "doc_id long, text string")
     got = {r.doc_id: r.component_id for r in minhash.near_duplicates(rows, bands=2, rows=1).collect()}
     assert got == {0: 0, 1: 1, 2: 1}
+
+
+def test_the_threshold_keeps_the_recall_when_findings_are_hard_to_tell():
+    """Three positives in ten look like the negatives, which are ten times as many."""
+    rng = np.random.default_rng(1)
+    x = rng.integers(2, 28, (2200, 80))
+    y = (np.arange(2200) % 11 == 0).astype(int)
+    x[np.flatnonzero(y == 1)[: int(0.7 * y.sum())], 30:50] = 29
+    net = secretscan.train(x, y, rounds=60)
+    held = np.ones(len(y), bool)
+    for label in (0, 1):
+        held[np.flatnonzero(y == label)[::2]] = False
+    sure = secretscan.probabilities(net, x[held]) >= net.threshold
+    assert net.threshold < 0.5 and sure[y[held] == 1].mean() >= secretscan.RECALL
+    assert abs(net.precision - y[held][sure].mean()) < 1e-9
