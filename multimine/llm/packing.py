@@ -95,13 +95,12 @@ _LEVEL = str.maketrans({c: "".join(_NAMES[b] for b in c.encode()) for c in _ACCE
 
 
 class WordIds:
-    """Little-endian 16-bit ids of words, remembered; simple words go to the tokenizer's model piece by piece, others through the whole tokenizer."""
+    """Little-endian 16-bit ids of words, remembered; simple words go to the tokenizer's model piece by piece, others and those with a special token through the whole tokenizer."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.coder = Tokenizer.from_file(path)
-        self.coder.encode_special_tokens = True
         self.model = self.coder.model
         self.words: dict[bytes, bytes] = {}
         self.pieces: dict[str, bytes] = {}
@@ -119,7 +118,7 @@ class WordIds:
         rest = []
         for w in new:
             text = w.decode()
-            if _SIMPLE.fullmatch(text):
+            if "<|" not in text and _SIMPLE.fullmatch(text):
                 self.words[w] = b"".join(map(self.piece, _PIECES.findall(text.lower())))
             else:
                 rest.append((w, text))

@@ -2,8 +2,10 @@
 
 import numpy as np
 import pyarrow as pa
+from tokenizers import Tokenizer
 
-from multimine.llm import minhash, secretscan
+from multimine import _tokenizer_assets
+from multimine.llm import minhash, packing, secretscan
 
 
 def test_a_pair_is_verified_although_an_earlier_band_agrees_in_eight_bits(spark):
@@ -35,3 +37,12 @@ def test_the_threshold_keeps_the_recall_when_findings_are_hard_to_tell():
     sure = secretscan.probabilities(net, x[held]) >= net.threshold
     assert net.threshold < 0.5 and sure[y[held] == 1].mean() >= secretscan.RECALL
     assert abs(net.precision - y[held][sure].mean()) < 1e-9
+
+
+def test_special_tokens_in_a_text_are_one_id_as_by_the_tokenizer():
+    path = _tokenizer_assets.path(packing.TOKENIZER)
+    coder = Tokenizer.from_file(path)
+    texts = ["a <|endoftext|> b", "x<|startoftext|>y <|endoftext|><|endoftext|>", "<|ENDOFTEXT|> <| endoftext |> É<|endoftext|>é 日<|startoftext|>", "plain don't 12"]
+    got = [np.frombuffer(x, "<u2").tolist() for x in packing.token_ids(texts, path)]
+    assert got == [coder.encode(t, add_special_tokens=False).ids for t in texts]
+    assert 49407 in got[0]
