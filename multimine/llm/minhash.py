@@ -9,9 +9,9 @@ bound lies five standard deviations below the similarity asked for), and the
 rest are compared on their full shingle sets.
 
 No group is expanded into all pairs: equal sets collapse to one member first,
-each band's members are compared with its smallest member, and only members of
-one band that are still in different components meet again, in blocks of
-bounded size.
+each band's members are compared with its smallest member, and only where a
+band's members are still in different components those outside its largest
+component meet the others again, in blocks of bounded size.
 """
 
 from __future__ import annotations
@@ -121,13 +121,15 @@ def _block_links(least: int, percent: int, words: int):
     """Links that join components within each block; rows come sorted by block.
 
     A pair is looked at in its first common band only (by the keys that make
-    the groups, not by the shortened coordinates), the most alike pairs first, and no longer once its members are joined, so a block gives fewer
-    links than it has members.
+    the groups, not by the shortened coordinates), the most alike pairs first,
+    and no longer once its members are joined, so a block gives fewer links than
+    it has members.  Of two members outside the largest component the one of
+    smaller id is the left one.
     """
 
     def compare(rows: pa.Table) -> list[tuple[int, int]]:
         doc, comp, band = rows["doc_id"].to_numpy(), rows["comp"].to_numpy(), rows["band"][0].as_py()
-        left, right = rows["is_left"].to_numpy(zero_copy_only=False), rows["is_right"].to_numpy(zero_copy_only=False)
+        left, right, stray = (rows[c].to_numpy(zero_copy_only=False) for c in ("is_left", "is_right", "stray"))
         sig = np.frombuffer(b"".join(rows["sig"].to_pylist()), np.uint8).reshape(len(doc), -1)
         keys = rows["bands"].combine_chunks().flatten().to_numpy().reshape(len(doc), -1)
         names, root = np.unique(comp, return_inverse=True)
@@ -135,7 +137,7 @@ def _block_links(least: int, percent: int, words: int):
             return []
         ys, pairs = np.flatnonzero(right), []
         for x in np.flatnonzero(left).tolist():
-            others = ys[(comp[ys] != comp[x]) & (~left[ys] | (ys > x))]
+            others = ys[(comp[ys] != comp[x]) & (~stray[ys] | (doc[ys] > doc[x]))]
             alike = (sig[others] == sig[x]).sum(axis=1)
             near = alike >= least
             if near.any():
@@ -243,11 +245,18 @@ def near_duplicates(docs: DataFrame, percent: int = 75, words: int = SHINGLE_WOR
 
     placed = members.join(labels.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("key", "band", "doc_id", F.coalesce("label", "doc_id").alias("comp"))
     placed = scratch.save(placed, "placed")
-    open_keys = placed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("m")).where("lo < hi").select("key", F.ceil(F.col("m") / BLOCK_MEMBERS).cast("int").alias("chunks"))
-    open_rows = placed.join(open_keys, "key").withColumn("own", F.pmod(F.xxhash64("doc_id", "key"), F.col("chunks")).cast("int"))
-    open_rows = open_rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
-    open_rows = open_rows.select("key", "band", "doc_id", "comp", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") <= F.col("other")).alias("is_left"), (F.col("own") >= F.col("other")).alias("is_right"))
-    blocks = open_rows.join(sigs, "doc_id").join(here, "doc_id").select("key", "i", "j", "band", "doc_id", "comp", "is_left", "is_right", "sig", "bands", "text").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+    # of a band that isn't one component yet: strays meet all members, chunk by chunk; the members of its largest component don't meet each other
+    parts = placed.groupBy("key", "comp").agg(F.count("*").alias("c"))
+    open_keys = parts.groupBy("key").agg(F.max(F.struct("c", "comp")).alias("main"), F.sum("c").alias("m"), F.count("*").alias("kinds")).where("kinds > 1")
+    chunks = lambda n: F.ceil(n / BLOCK_MEMBERS).cast("int")
+    open_keys = open_keys.select("key", F.col("main.comp").alias("main"), chunks(F.col("m") - F.col("main.c")).alias("lefts"), chunks(F.col("m")).alias("rights"))
+    open_rows = placed.join(open_keys, "key").withColumns({"stray": F.col("comp") != F.col("main"), "own_left": F.pmod(F.xxhash64("doc_id", "key"), F.col("lefts")), "own_right": F.pmod(F.xxhash64("key", "doc_id"), F.col("rights"))})
+    cell = lambda i, j, is_left, is_right: F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"), F.lit(is_left).alias("is_left"), F.lit(is_right).alias("is_right"))
+    to_left = F.transform(F.sequence(F.lit(0), F.col("rights") - 1), lambda j: cell(F.col("own_left"), j, True, False))
+    to_right = F.transform(F.sequence(F.lit(0), F.col("lefts") - 1), lambda i: cell(i, F.col("own_right"), False, True))
+    open_rows = open_rows.select("key", "band", "doc_id", "comp", "stray", F.explode(F.when(F.col("stray"), F.concat(to_left, to_right)).otherwise(to_right)).alias("at")).select("key", "band", "doc_id", "comp", "stray", "at.*")
+    open_rows = open_rows.groupBy("key", "band", "doc_id", "comp", "stray", "i", "j").agg(F.max("is_left").alias("is_left"), F.max("is_right").alias("is_right"))
+    blocks = open_rows.join(sigs, "doc_id").join(here, "doc_id").select("key", "i", "j", "band", "doc_id", "comp", "stray", "is_left", "is_right", "sig", "bands", "text").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
     second = scratch.save(blocks.mapInArrow(_block_links(least, percent, words), "a long, b long").distinct(), "links-2")
     labels = connected_components(scratch, first.union(second), "components-2")
 
