@@ -9,6 +9,7 @@ so nothing is padded.
 
 from __future__ import annotations
 
+import json
 import math
 import os
 import re
@@ -34,7 +35,7 @@ REMEMBERED, REMEMBERED_PIECES = 600_000, 1_000_000
 RANGE_BYTES = 16 << 20
 
 _plane = np.random.default_rng(7).standard_normal((HASHED, DIMENSIONS))
-_HASH_OF_ID = (K.mix64(np.arange(1 << 16, dtype=np.uint64)) % np.uint64(HASHED)).astype(np.int64)
+_HASH_OF_ID = (K.mix64(np.arange(1 << 18, dtype=np.uint64)) % np.uint64(HASHED)).astype(np.int64)
 _workers: dict[str, WordIds] = {}
 
 
@@ -72,7 +73,7 @@ def curve_place(ids: list[np.ndarray]) -> np.ndarray:
     spot = np.zeros((len(ids), DIMENSIONS))
     full = np.flatnonzero(sizes)
     if len(full):
-        rows = _plane[_HASH_OF_ID[np.concatenate(ids)]]
+        rows = _plane[_HASH_OF_ID[np.concatenate(ids) & np.uint32(len(_HASH_OF_ID) - 1)]]
         spot[full] = np.add.reduceat(rows, (np.cumsum(sizes) - sizes)[full]) / np.sqrt(sizes[full])[:, None]
     return hilbert_keys(((np.arctan(spot) / np.pi + 0.5) * ((1 << BITS) - 1)).astype(np.int64))
 
@@ -94,40 +95,69 @@ _NAMES = _byte_names()
 _LEVEL = str.maketrans({c: "".join(_NAMES[b] for b in c.encode()) for c in _ACCENTED})
 
 
+#: The normaliser and splitter that the piecewise path knows, as the tokenizer file states them.
+_KNOWN = {
+    "normalizer": {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    "pre_tokenizer": {"type": "Sequence", "pretokenizers": [
+        {"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True},
+        {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False}]},
+}
+
+
 class WordIds:
-    """Little-endian 16-bit ids of words, remembered; simple words go to the tokenizer's model piece by piece, others and those with a special token through the whole tokenizer."""
+    """Little-endian ids of texts, of two or four bytes by the vocabulary's size.
+
+    A file with the known normaliser and splitter never makes a piece that spans
+    white space: words are remembered, and simple ones go to the tokenizer's
+    model piece by piece, those that hold an added token or other characters
+    through the whole tokenizer.  Any other file gets whole texts.
+    """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.coder = Tokenizer.from_file(path)
         self.model = self.coder.model
+        with open(path, encoding="utf-8") as f:
+            stated = json.load(f)
+        self.wide = self.coder.get_vocab_size(with_added_tokens=True) > 1 << 16
+        self.kind = "<u4" if self.wide else "<u2"
+        self.added = [t["content"] for t in stated.get("added_tokens") or []]
+        self.by_word = all(stated.get(k) == v for k, v in _KNOWN.items()) and not any(x.isspace() for t in self.added for x in t) and not stated.get("truncation")
         self.words: dict[bytes, bytes] = {}
         self.pieces: dict[str, bytes] = {}
 
+    def pack(self, ids: list[int]) -> bytes:
+        return np.array(ids, self.kind).tobytes()
+
     def piece(self, text: str) -> bytes:
         ids = self.pieces.get(text)
         if ids is None:
             if len(self.pieces) >= REMEMBERED_PIECES:
                 self.pieces.clear()
             level = text if text.isascii() else text.translate(_LEVEL)
-            ids = self.pieces[text] = struct.pack(f"<{len(tokens)}H", *tokens) if (tokens := [t.id for t in self.model.tokenize(level)]) else b""
+            tokens = [t.id for t in self.model.tokenize(level)]
+            ids = self.pieces[text] = struct.pack(f"<{len(tokens)}{'I' if self.wide else 'H'}", *tokens)
         return ids
 
+    def whole(self, texts: list[str]) -> list[bytes]:
+        return [self.pack(e.ids) for e in self.coder.encode_batch_fast(texts, add_special_tokens=False)]
+
     def learn(self, new: list[bytes]) -> None:
         rest = []
         for w in new:
             text = w.decode()
-            if "<|" not in text and _SIMPLE.fullmatch(text):
+            if _SIMPLE.fullmatch(text) and not any(t in text for t in self.added):
                 self.words[w] = b"".join(map(self.piece, _PIECES.findall(text.lower())))
             else:
                 rest.append((w, text))
         for at in range(0, len(rest), 20_000):
             part = rest[at : at + 20_000]
-            for (w, _), e in zip(part, self.coder.encode_batch_fast([t for _, t in part], add_special_tokens=False), strict=True):
-                self.words[w] = np.array(e.ids, "<u2").tobytes()
+            self.words.update(zip([w for w, _ in part], self.whole([t for _, t in part]), strict=True))
 
     def of_texts(self, texts: list[str | None]) -> list[bytes]:
+        if not self.by_word:
+            return self.whole([t or "" for t in texts])
         split = [(t or "").encode().split() for t in texts]
         known = self.words
         every = set().union(*split) if split else set()
@@ -139,28 +169,33 @@ class WordIds:
         return [b"".join(map(known.__getitem__, ws)) for ws in split]
 
 
-def token_ids(texts: list[str | None], path: str) -> list[bytes]:
-    """Ids of each text; the tokenizer's pieces never span white space, so words are encoded once each."""
+def coder_of(path: str) -> WordIds:
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     if path not in _workers:
         _workers[path] = WordIds(path)
-    return _workers[path].of_texts(texts)
+    return _workers[path]
+
+
+def token_ids(texts: list[str | None], path: str) -> list[list[int]]:
+    """Ids of each text, as the tokenizer gives them without special tokens of its own."""
+    coder = coder_of(path)
+    return [np.frombuffer(x, coder.kind).tolist() for x in coder.of_texts(texts)]
 
 
 def _coder(path: str | None):
     def code(batches):
         from multimine import _tokenizer_assets
 
-        at = path or _tokenizer_assets.path(TOKENIZER)
-        tail = np.array([END_ID], "<u2").tobytes()
+        coder = coder_of(path or _tokenizer_assets.path(TOKENIZER))
+        tail = coder.pack([END_ID])
         for batch in batches:
             texts = batch.column(1)
             for row, end, _, _ in K.blocks(texts, 1 << 21):
-                part = texts.slice(row, end - row)
-                ids = token_ids(part.to_pylist(), at)
-                places = curve_place([np.frombuffer(x, "<u2") for x in ids])
-                ids = [x + tail for x in ids]
-                yield pa.RecordBatch.from_arrays([pa.array(places, pa.int64()), batch.column(0).slice(row, end - row), pa.array(ids, pa.binary())], names=["place", "doc_id", "ids"])
+                ids = coder.of_texts(texts.slice(row, end - row).to_pylist())
+                places = curve_place([np.frombuffer(x, coder.kind) for x in ids])
+                size = end - row
+                yield pa.RecordBatch.from_arrays([pa.array(places, pa.int64()), batch.column(0).slice(row, size), pa.array([np.dtype(coder.kind).itemsize] * size, pa.int8()), pa.array([x + tail for x in ids], pa.binary())],
+                                                 names=["place", "doc_id", "width", "ids"])
 
     return code
 
@@ -218,8 +253,8 @@ def _cutter(size: int, with_ids: bool):
         packer = Packer(size, TaskContext.get().partitionId() << 36)
         held = []
         for batch in batches:
-            for doc_id, ids in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                held.extend(packer.add(doc_id, np.frombuffer(ids.as_buffer(), "<u2")))
+            for doc_id, width, ids in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
+                held.extend(packer.add(doc_id, np.frombuffer(ids.as_buffer(), f"<u{width}")))
                 if len(held) >= 2000:
                     yield table(held)
                     held = []
@@ -240,8 +275,8 @@ def pack(docs: DataFrame, size: int = SEQUENCE_TOKENS, tokenizer: str | None = N
     """
     scratch = Scratch(docs.sparkSession, "packing")
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    coded = scratch.save(texts.mapInArrow(_coder(tokenizer), "place long, doc_id long, ids binary"), "coded")
+    coded = scratch.save(texts.mapInArrow(_coder(tokenizer), "place long, doc_id long, width byte, ids binary"), "coded")
     held = coded.select(F.sum(F.octet_length("ids")).alias("b")).first()["b"] or 0
     ranges = max(1, math.ceil(held / RANGE_BYTES))
-    sorted_rows = coded.repartitionByRange(ranges, "place", "doc_id").sortWithinPartitions("place", "doc_id").select("doc_id", "ids")
+    sorted_rows = coded.repartitionByRange(ranges, "place", "doc_id").sortWithinPartitions("place", "doc_id").select("doc_id", "width", "ids")
     return sorted_rows.mapInArrow(_cutter(size, with_ids), _PIECE_SQL + ", ids array<int>" * with_ids)
