@@ -1,14 +1,18 @@
-"""Scores of texts under a word bigram model of the corpus, held in Elias-Fano tries.
-
-The corpus is counted and queried at once.  Each batch of documents lists its
-distinct words and word pairs with their training counts, dealt to shards by the
-first word of a pair.  A shard adds the counts, smooths them by interpolated
-absolute discounting, builds its trie in mapped files, looks up every list by
-context-relative successor search, and answers in the lists' order.  A last pass
-over the batches adds up each document's logarithms.
-
-So what travels is one entry for each distinct word or pair of a batch; texts
-stay in their buckets.
+"""Scores of texts under a word trigram model of the corpus, held in Elias-Fano tries.
+
+The corpus is counted and queried at once, in two rounds over packed batches of
+documents.  First each batch lists its distinct words with their training
+counts, dealt out by the word; a shard adds them up and numbers its words by
+frequency.  Then each batch lists its distinct word pairs and triples by those
+numbers, dealt out by their first word, and by the second as well where the
+first is frequent.  A shard adds the counts, smooths them, builds a trie of three
+levels in mapped files, looks up every list by context-relative successor search
+and answers in the lists' order.  A last pass over the batches adds up each
+document's logarithms.
+
+The model interpolates each order with the one below, which weighs as much as a
+fixed number of occurrences; so a share needs the counts of an n-gram and of its
+context only, and is the same however the corpus is dealt out.
 """
 
 from __future__ import annotations
@@ -24,14 +28,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .common import BATCH_BYTES, Batches, Scratch
-from .trie import NgramTrie
+from .common import BATCH_BYTES, Batches, Scratch, pack_ints, pack_sorted, shard_of, unpack_ints, unpack_sorted, unpack_table
+from .trie import NgramTrie, dequantise
 
 #: Hashes that stand for the start and the end of a text.
 START, END = np.uint64(0x0123456789ABCDEF), np.uint64(0xFEDCBA9876543210)
-SUCCESSORS = 1 << 32
-BATCHES_PER_SHARD = 6
-UNKNOWN_CONTEXT = np.float16(np.inf)
+#: Occurrences that the order below counts as, for pairs and for triples.
+PAIR_PRIOR, TRIPLE_PRIOR = 40.0, 3.0
+#: Bytes of text whose n-grams one shard holds, about.
+SHARD_BYTES = 12 << 20
+#: A word with more than this share of a shard's tokens is split by the word that follows.
+SPLIT_SHARE = 0.25
 
 
 def is_training(doc_id: int | None, modulus: int, held_out: int) -> bool:
@@ -39,147 +46,233 @@ def is_training(doc_id: int | None, modulus: int, held_out: int) -> bool:
 
 
 class Tokens:
-    """A batch's tokens: distinct hashes, each token's place in them, its context's place, its row; distinct pairs and each token's pair."""
+    """A batch's tokens: distinct hashes (with START), each token's place in them, its row and whether it is its text's first."""
 
-    def __init__(self, texts: pa.ChunkedArray):
+    def __init__(self, docs: pa.Table, modulus: int, held_out: int):
         hashes, counts = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
-        for _, _, data, offs in K.blocks(texts):
+        for _, _, data, offs in K.blocks(docs["text"]):
             starts, ends, first = K.find_words(data, offs)
             hashes.append(K.word_hashes(data, starts, ends, fold=True))
             counts.append(np.diff(first))
         words, counts = np.concatenate(hashes), np.concatenate(counts)
+        self.ids = docs["doc_id"].to_pylist()
         self.sizes = counts + 1
         self.row = np.repeat(np.arange(len(counts)), self.sizes)
         last = np.cumsum(self.sizes) - 1
+        self.heads = np.concatenate([[0], last[:-1] + 1]).astype(np.int64)[: len(last)]
         token = np.full(len(words) + len(counts), END)
         inner = np.ones(len(token), bool)
         inner[last] = False
         token[inner] = words
         self.distinct, place = np.unique(np.append(token, START), return_inverse=True)
-        self.place = place[:-1]
-        self.context = np.concatenate([place[-1:], place[:-2]]) if len(token) else place[:0]
-        self.context[np.concatenate([[0], last[:-1] + 1])[: len(last)]] = place[-1]
-        below = (self.distinct & np.uint64(SUCCESSORS - 1)).astype(np.int64)
-        self.pairs, self.pair = np.unique((self.context.astype(np.int64) << 32) | below[self.place], return_inverse=True)
-
-    def cuts(self, shards: int) -> tuple[np.ndarray, np.ndarray]:
-        """Where each shard's words and pairs begin."""
-        shard = ((self.distinct >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int64)
-        words = np.searchsorted(shard, np.arange(shards + 1))
-        return words, np.searchsorted(self.pairs, words.astype(np.int64) << 32)
-
-
-def _pack(x: np.ndarray) -> bytes:
-    return zlib.compress(np.ascontiguousarray(x).tobytes(), 1)
-
+        self.place, self.start = place[:-1], int(place[-1])
+        self.training = np.array([is_training(i, modulus, held_out) for i in self.ids], bool)
+        self.train = self.training[self.row]
+
+    def counts(self) -> np.ndarray:
+        """Training tokens of each distinct word; START counts the training texts."""
+        out = np.bincount(self.place, self.train, len(self.distinct)).astype(np.uint32)
+        out[self.start] += self.training.sum()
+        return out
+
+    def grams(self) -> None:
+        """Distinct pairs (context, word) and triples (pair before, word), by places; each token's pair and triple, -1 for a text's first token."""
+        context = np.concatenate([[self.start], self.place[:-1]]).astype(np.int64)
+        context[self.heads] = self.start
+        self.context = context
+        self.pairs, self.pair = np.unique(context << 32 | self.place, return_inverse=True)
+        second = np.ones(len(self.place), bool)
+        second[self.heads] = False
+        at = np.flatnonzero(second)
+        self.triples, inverse = np.unique(self.pair[at - 1].astype(np.int64) << 32 | self.place[at], return_inverse=True)
+        self.triple = np.full(len(self.place), -1, np.int64)
+        self.triple[at] = inverse
+
+
+class Lists:
+    """A batch's pairs and triples in the order in which shards are asked for them: by shard, then by the words' numbers."""
+
+    def __init__(self, t: Tokens, ids: np.ndarray, counts: np.ndarray, shards: int, tokens: int):
+        t.grams()
+        a, b = t.pairs >> 32, t.pairs & 0xFFFFFFFF
+        parts = np.minimum(shards, 1 + (counts * (shards / (SPLIT_SHARE * max(1, tokens)))).astype(np.int64))
+        mixed = K.mix64(ids.astype(np.uint64) + np.uint64(1))
+        shard = (shard_of(mixed, shards)[a] + (mixed[b] % parts[a].astype(np.uint64)).astype(np.int64)) % shards
+        self.pair_order = np.lexsort((ids[b], ids[a], shard))
+        self.shard, self.a, self.b = shard[self.pair_order], a[self.pair_order], b[self.pair_order]
+        rank = np.empty(len(a), np.int64)
+        rank[self.pair_order] = np.arange(len(a))
+        above, w = rank[t.triples >> 32], t.triples & 0xFFFFFFFF
+        self.triple_order = np.lexsort((ids[w], above))
+        self.above, self.w = above[self.triple_order], w[self.triple_order]
+
+    def cuts(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The shards asked, and where their pairs and triples begin."""
+        which, pairs = K.cuts_of(self.shard)
+        return which, pairs, np.searchsorted(self.above, pairs)
+
+
+def _each(batches):
+    for b in batches:
+        for number, packed in zip(b["batch"].to_pylist(), b["packed"], strict=True):
+            yield number, unpack_table(packed.as_py())
+
+
+_WORDS = "batch long, shard long, words binary, counts binary"
+
+
+def _ask_words(shards: int, modulus: int, held_out: int):
+    def ask(batches):
+        for batch, docs in _each(batches):
+            t = Tokens(docs, modulus, held_out)
+            counts = t.counts()
+            which, cuts = K.cuts_of(shard_of(t.distinct, shards))
+            parts = list(zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True))
+            yield pa.RecordBatch.from_arrays([pa.array([batch] * len(parts), pa.int64()), pa.array(which, pa.int64()), pa.array([pack_sorted(t.distinct[x:y]) for x, y in parts], pa.binary()), pa.array([pack_ints(counts[x:y]) for x, y in parts], pa.binary())],
+                                             names=["batch", "shard", "words", "counts"])
 
-def _unpack(b: bytes, kind) -> np.ndarray:
-    return np.frombuffer(zlib.decompress(b), kind)
-
-
-_LISTS = "batch int, shard int, words binary, counts binary, fans binary, next binary, next_counts binary"
+    return ask
 
 
-def _asker(shards: int, modulus: int, held_out: int):
-    def ask(texts: pa.Table) -> pa.Table:
-        t = Tokens(texts["text"])
-        train = np.array([is_training(i, modulus, held_out) for i in texts["doc_id"].to_pylist()], bool)[t.row]
-        counts = np.bincount(t.place, train, len(t.distinct)).astype(np.uint32)
-        pair_counts = np.bincount(t.pair, train, len(t.pairs)).astype(np.uint32)
-        fans = np.bincount(t.pairs >> 32, minlength=len(t.distinct)).astype(np.uint32)
-        following = (t.pairs & (SUCCESSORS - 1)).astype(np.uint32)
-        words, pairs = t.cuts(shards)
-        own = [s for s in range(shards) if words[s] < words[s + 1]]
-        part = lambda x, c: [x[c[s] : c[s + 1]] for s in own]
-        batch = texts["batch"][0].as_py()
-        return pa.table({"batch": pa.array([batch] * len(own), pa.int32()), "shard": pa.array(own, pa.int32()), "words": pa.array([x.tobytes() for x in part(t.distinct, words)], pa.binary()),
-                         "counts": pa.array([_pack(x) for x in part(counts, words)], pa.binary()), "fans": pa.array([_pack(x) for x in part(fans, words)], pa.binary()),
-                         "next": pa.array([x.tobytes() for x in part(following, pairs)], pa.binary()), "next_counts": pa.array([_pack(x) for x in part(pair_counts, pairs)], pa.binary())})
+_ANSWERS = "batch long, shard long, kind int, x binary, y binary, z binary, n long, v long"
+
+
+def _answers(kind: int, batches: list[int], shard: int, x: list, y: list, z: list, n: int | None = None, v: int | None = None) -> pa.Table:
+    """Rows for batches; with ``n`` a last row, batch -1, of the shard's totals."""
+    more = n is not None
+    return pa.table({"batch": pa.array([*batches, *[-1] * more], pa.int64()), "shard": pa.array([shard] * (len(batches) + more), pa.int64()), "kind": pa.array([kind] * (len(batches) + more), pa.int32()),
+                     **{name: pa.array([*c, *[None] * more], pa.binary()) for name, c in (("x", x), ("y", y), ("z", z))},
+                     "n": pa.array([*[None] * len(batches), *[n] * more], pa.int64()), "v": pa.array([*[None] * len(batches), *[v] * more], pa.int64())})
+
+
+def _number_words(shards: int):
+    """Adds up the counts of a shard's words and numbers them, the frequent first; numbers of different shards differ."""
+
+    def answer(asked: pa.Table) -> pa.Table:
+        shard = asked["shard"][0].as_py()
+        lists = [unpack_sorted(b) for b in asked["words"].to_pylist()]
+        words, place = np.unique(np.concatenate(lists), return_inverse=True)
+        counts = np.bincount(place, np.concatenate([unpack_ints(b, np.uint32) for b in asked["counts"].to_pylist()]), len(words)).astype(np.int64)
+        ids = np.empty(len(words), np.int64)
+        ids[np.lexsort((words, -counts))] = np.arange(len(words)) * shards + shard
+        cuts = np.cumsum([0, *map(len, lists)])
+        own = [place[x:y] for x, y in zip(cuts[:-1], cuts[1:], strict=True)]
+        real = counts[words != START]
+        return _answers(1, asked["batch"].to_pylist(), shard, [pack_ints(ids[p]) for p in own], [pack_ints(counts[p]) for p in own], [None] * len(own), int(real.sum()), int((real > 0).sum()))
+
+    return answer
+
+
+def _told_words(replies: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    """Numbers and counts of a batch's distinct words, which lie in the order of the shards."""
+    own = sorted(((s, x, y) for s, k, x, y in zip(*(replies[c].to_pylist() for c in ("shard", "kind", "x", "y")), strict=True) if k == 1), key=lambda r: r[0])
+    return np.concatenate([unpack_ints(x, np.int64) for _, x, _ in own]), np.concatenate([unpack_ints(y, np.int64) for _, _, y in own])
+
+
+_GRAMS = "batch long, shard long, a binary, totals binary, a_fans binary, b binary, b_counts binary, b_fans binary, c binary, c_counts binary"
+
+
+def _ask_grams(shards: int, modulus: int, held_out: int, tokens: int):
+    def ask(held: pa.Table, replies: pa.Table) -> pa.Table:
+        t = Tokens(unpack_table(held["packed"][0].as_py()), modulus, held_out)
+        ids, counts = _told_words(replies)
+        lists = Lists(t, ids, counts, shards, tokens)
+        pair_counts = np.bincount(t.pair, t.train, len(t.pairs)).astype(np.uint32)[lists.pair_order]
+        has = t.triple >= 0
+        triple_counts = np.bincount(t.triple[has], t.train[has], len(t.triples)).astype(np.uint32)[lists.triple_order]
+        fans = np.bincount(lists.above, minlength=len(t.pairs)).astype(np.uint32)
+        which, pairs, triples = lists.cuts()
+        out = {c: [] for c in ("a", "totals", "a_fans", "b", "b_counts", "b_fans", "c", "c_counts")}
+        for p, q, u, v in zip(pairs[:-1].tolist(), pairs[1:].tolist(), triples[:-1].tolist(), triples[1:].tolist(), strict=True):
+            heads, cuts = K.cuts_of(lists.a[p:q])
+            out["a"].append(pack_sorted(ids[heads]))
+            out["totals"].append(pack_ints(counts[heads]))
+            out["a_fans"].append(pack_ints(np.diff(cuts).astype(np.uint32)))
+            out["b"].append(pack_ints(ids[lists.b[p:q]]))
+            out["b_counts"].append(pack_ints(pair_counts[p:q]))
+            out["b_fans"].append(pack_ints(fans[p:q]))
+            out["c"].append(pack_ints(ids[lists.w[u:v]]))
+            out["c_counts"].append(pack_ints(triple_counts[u:v]))
+        batch = held["batch"][0].as_py()
+        return pa.table({"batch": pa.array([batch] * len(which), pa.int64()), "shard": pa.array(which, pa.int64()), **{c: pa.array(x, pa.binary()) for c, x in out.items()}})
 
     return ask
 
 
-def shard_trie(words: np.ndarray, contexts: np.ndarray, following: np.ndarray, counts: np.ndarray) -> NgramTrie:
-    """Two levels: words, valued with the weight of the lower order; and what follows them, valued with the discounted share.
-
-    contexts: places in ``words``; sorted by context and follower, counts positive.
-    """
-    once, twice = int((counts == 1).sum()), int((counts == 2).sum())
-    discount = min(0.95, max(0.1, once / (once + 2 * twice))) if once + twice else 0.5
-    total = np.bincount(contexts, counts, len(words))
-    kinds = np.bincount(contexts, minlength=len(words))
-    back = np.where(total > 0, discount * kinds / np.maximum(total, 1), 0)
-    share = (counts - discount) / total[contexts]
-    return NgramTrie.build(SUCCESSORS, [np.zeros(len(words), np.int64), contexts], [words, following], [back, share])
-
-
-_ANSWERS = "batch int, shard int, counts binary, back binary, share binary, n long, v long"
-
-
-def _answer(asked: pa.Table) -> pa.Table:
-    lists = {k: asked[k].to_pylist() for k in ("batch", "shard", "words", "counts", "fans", "next", "next_counts")}
-    words = [np.frombuffer(b, np.uint64) for b in lists["words"]]
-    fans = [_unpack(b, np.uint32).astype(np.int64) for b in lists["fans"]]
-    following = [np.frombuffer(b, np.uint32) for b in lists["next"]]
-    distinct, place = np.unique(np.concatenate(words), return_inverse=True)
-    counts = np.bincount(place, np.concatenate([_unpack(b, np.uint32) for b in lists["counts"]]), len(distinct)).astype(np.int64)
-    keys = (np.repeat(place, np.concatenate(fans)).astype(np.int64) << 32) | np.concatenate(following)
-    order = np.argsort(keys, kind="stable")
-    keys = keys[order]
-    heads = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]])) if len(keys) else np.zeros(0, np.int64)
-    sums = np.add.reduceat(np.concatenate([_unpack(b, np.uint32) for b in lists["next_counts"]]).astype(np.int64)[order], heads) if len(keys) else heads
-    seen = keys[heads][sums > 0]
-    trie = shard_trie(distinct, seen >> 32, seen & (SUCCESSORS - 1), sums[sums > 0])
-    contexts = np.zeros(len(distinct), bool)
-    contexts[seen >> 32] = True
-    folder = tempfile.mkdtemp(prefix="trie-")
-    out = {k: [] for k in ("counts", "back", "share")}
-    try:
+def _merged(parents: np.ndarray, symbols: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct (parent, symbol) with their counts added up, by parent and symbol, and each row's place."""
+    names, symbol = np.unique(symbols, return_inverse=True)
+    keys, place = np.unique(parents.astype(np.int64) * max(1, len(names)) + symbol, return_inverse=True)
+    return keys // max(1, len(names)), names[keys % max(1, len(names))] if len(names) else names, np.bincount(place, counts, len(keys)).astype(np.int64), place
+
+
+def shard_trie(firsts: np.ndarray, totals: np.ndarray, pairs: tuple, triples: tuple) -> NgramTrie:
+    """Three levels: first words, pairs, triples; pairs and triples are (parent, symbol, count), counts positive, sorted."""
+    (pa_, ps, pc), (ta, ts, tc) = pairs, triples
+    return NgramTrie.build(1 + int(max(x.max(initial=0) for x in (firsts, ps, ts))), [np.zeros(len(firsts), np.int64), pa_, ta], [firsts, ps, ts],
+                           [np.zeros(len(firsts)), pc / (totals[pa_] + PAIR_PRIOR), tc / (pc[ta] + TRIPLE_PRIOR)], [PAIR_PRIOR / (totals + PAIR_PRIOR), TRIPLE_PRIOR / (pc + TRIPLE_PRIOR), np.zeros(0)])
+
+
+def _answer_grams(asked: pa.Table) -> pa.Table:
+    ints = lambda c, kind: [unpack_ints(b, kind) for b in asked[c].to_pylist()]
+    firsts, a_fans, b, b_fans, c = [unpack_sorted(x).astype(np.int64) for x in asked["a"].to_pylist()], ints("a_fans", np.uint32), ints("b", np.int64), ints("b_fans", np.uint32), ints("c", np.int64)
+    first, a_place = np.unique(np.concatenate(firsts), return_inverse=True)
+    totals = np.zeros(len(first), np.int64)
+    totals[a_place] = np.concatenate(ints("totals", np.int64))
+    pair_a, pair_b, pair_n, pair_place = _merged(np.repeat(a_place, np.concatenate(a_fans)), np.concatenate(b), np.concatenate(ints("b_counts", np.uint32)))
+    triple_p, triple_c, triple_n, _ = _merged(np.repeat(pair_place, np.concatenate(b_fans)), np.concatenate(c), np.concatenate(ints("c_counts", np.uint32)))
+    seen, deep = pair_n > 0, triple_n > 0
+    rank = np.cumsum(seen) - 1  # a triple that was seen has a pair that was
+    trie = shard_trie(first, totals, (pair_a[seen], pair_b[seen], pair_n[seen]), (rank[triple_p[deep]], triple_c[deep], triple_n[deep]))
+    del pair_a, pair_b, pair_n, pair_place, triple_p, triple_c, triple_n
+    folder, x, y, z = tempfile.mkdtemp(prefix="trie-"), [], [], []
+    try:  # the trie lives in the task's own folder and goes with it; a task that runs again builds it again
         trie.save(folder)
         trie = NgramTrie.mapped(folder)
-        for w, f, x in zip(words, fans, following, strict=True):
-            at = trie.child(0, np.zeros(len(w), np.int64), w)
-            out["counts"].append(_pack(counts[at].astype(np.uint32)))
-            out["back"].append(_pack(np.where(contexts[at], trie.values(0, at).astype(np.float16), UNKNOWN_CONTEXT).astype(np.float16)))
-            under = trie.child(1, np.repeat(at, f), x)
-            share = trie.values(1, under)
-            out["share"].append(_pack(np.log10(np.where(share > 0, share, 1), where=share > 0, out=np.full(len(share), -np.inf)).astype(np.float16)))
+        for f, af, s, bf, w in zip(firsts, a_fans, b, b_fans, c, strict=True):
+            at = trie.child(1, np.repeat(trie.child(0, np.zeros(len(f), np.int64), f), af), s)
+            under = trie.child(2, np.repeat(at, bf), w)
+            x.append(pack_ints(trie.codes(1, at)))
+            y.append(pack_ints(trie.weights(1, at)))
+            z.append(pack_ints(trie.codes(2, under)))
         del trie
     finally:
         shutil.rmtree(folder, ignore_errors=True)
-    rest = [None] * len(words)
-    return pa.table({"batch": pa.array([*lists["batch"], -1], pa.int32()), "shard": pa.array([*lists["shard"], lists["shard"][0]], pa.int32()),
-                     **{k: pa.array([*v, None], pa.binary()) for k, v in out.items()}, "n": pa.array([*rest, int(counts.sum())], pa.int64()), "v": pa.array([*rest, int((counts > 0).sum())], pa.int64())})
+    return _answers(2, asked["batch"].to_pylist(), asked["shard"][0].as_py(), x, y, z)
 
 
 _SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
 def _scorer(shards: int, modulus: int, held_out: int, tokens: int, kinds: int):
-    def score(texts: pa.Table, answers: pa.Table) -> pa.Table:
-        t = Tokens(texts["text"])
-        words, pairs = t.cuts(shards)
-        counts, back, share = np.zeros(len(t.distinct)), np.full(len(t.distinct), np.inf), np.full(len(t.pairs), -np.inf)
-        for s, c, b, a in zip(*(answers[k].to_pylist() for k in ("shard", "counts", "back", "share")), strict=True):
-            counts[words[s] : words[s + 1]] = _unpack(c, np.uint32)
-            back[words[s] : words[s + 1]] = _unpack(b, np.float16)
-            share[pairs[s] : pairs[s + 1]] = _unpack(a, np.float16)
+    def score(held: pa.Table, replies: pa.Table) -> pa.Table:
+        t = Tokens(unpack_table(held["packed"][0].as_py()), modulus, held_out)
+        ids, counts = _told_words(replies)
+        lists = Lists(t, ids, counts, shards, tokens)
+        own = sorted(((s, x, y, z) for s, k, x, y, z in zip(*(replies[c].to_pylist() for c in ("shard", "kind", "x", "y", "z")), strict=True) if k == 2), key=lambda r: r[0])
+
+        def in_order(column: int, order: np.ndarray) -> np.ndarray:
+            out = np.zeros(len(order), np.uint16)
+            out[order] = np.concatenate([unpack_ints(r[column], np.uint16) for r in own])
+            return dequantise(out)
+
+        pair_share, weight, triple_share = in_order(1, lists.pair_order), in_order(2, lists.pair_order), in_order(3, lists.triple_order)
         single = (counts + 1) / (tokens + kinds + 1)
         lower = single[t.place]
-        weight = back[t.context]
-        known = np.isfinite(weight)
-        joint = np.where(known, 10.0 ** share[t.pair] + np.where(known, weight, 1) * lower, lower)
+        joint = pair_share[t.pair] + PAIR_PRIOR / (counts[t.context] + PAIR_PRIOR) * lower
+        at = np.flatnonzero(t.triple >= 0)
+        before = weight[t.pair[at - 1]]
+        joint[at] = triple_share[t.triple[at]] + np.where(before > 0, before, 1) * joint[at]
         rows = len(t.sizes)
         add = lambda x: np.bincount(t.row, x, rows)
-        ids = texts["doc_id"].to_pylist()
-        return pa.table({"doc_id": pa.array(ids, pa.int64()), "held_out": pa.array([not is_training(i, modulus, held_out) for i in ids], pa.bool_()), "n_tokens": pa.array(t.sizes, pa.int64()),
+        return pa.table({"doc_id": pa.array(t.ids, pa.int64()), "held_out": pa.array(~t.training, pa.bool_()), "n_tokens": pa.array(t.sizes, pa.int64()),
                          "n_known": pa.array(add((counts > 0)[t.place]).astype(np.int64)), "train_tokens": pa.array([tokens] * rows, pa.int64()),
-                         "base_score": pa.array(add(np.log10(single)[t.place])), "score": pa.array(add(np.log10(joint)))})
+                         "base_score": pa.array(add(np.log10(lower))), "score": pa.array(add(np.log10(joint)))})
 
     return score
 
 
-def score_texts(docs: DataFrame, modulus: int = 7, held_out: int = 2, batch_bytes: int = BATCH_BYTES) -> DataFrame:
+def score_texts(docs: DataFrame, modulus: int = 7, held_out: int = 2, batch_bytes: int = BATCH_BYTES, shard_bytes: int = SHARD_BYTES) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for each row of ``docs`` (doc_id, text; other columns are ignored).
 
     Rows whose crc32(doc_id as text) leaves ``held_out`` modulo ``modulus`` are
@@ -190,9 +283,15 @@ def score_texts(docs: DataFrame, modulus: int = 7, held_out: int = 2, batch_byte
     scratch = Scratch(docs.sparkSession, "lmscore")
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     dealt = Batches(scratch, texts, batch_bytes)
-    shards = max(1, math.ceil(dealt.count / BATCHES_PER_SHARD))
-    lists = dealt.table.groupBy("batch").applyInArrow(_asker(shards, modulus, held_out), _LISTS)
-    answers = scratch.save(lists.groupBy("shard").applyInArrow(_answer, _ANSWERS), "answers")
-    sums = answers.where("batch = -1").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).first()
-    own = answers.where("batch >= 0").select("batch", "shard", "counts", "back", "share")
-    return dealt.table.groupBy("batch").cogroup(own.groupBy("batch")).applyInArrow(_scorer(shards, modulus, held_out, int(sums.n or 0), int(sums.v or 0)), _SCORES)
+    shards = max(1, math.ceil(dealt.bytes / shard_bytes))
+    held = dealt.table.select("batch", "packed")
+    words = scratch.save(held.mapInArrow(_ask_words(shards, modulus, held_out), _WORDS).groupBy("shard").applyInArrow(_number_words(shards), _ANSWERS), "words")
+    sums = words.where("batch = -1").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).first()
+    tokens, kinds = int(sums.n or 0), int(sums.v or 0)
+    words = words.where("batch >= 0").select("batch", "shard", "kind", "x", "y", "z")
+    scratch.release()
+    asked = held.groupBy("batch").cogroup(words.groupBy("batch")).applyInArrow(_ask_grams(shards, modulus, held_out, tokens), _GRAMS)
+    grams = scratch.save(asked.groupBy("shard").applyInArrow(_answer_grams, _ANSWERS), "grams").select("batch", "shard", "kind", "x", "y", "z")
+    del asked
+    scratch.release()
+    return held.groupBy("batch").cogroup(words.union(grams).groupBy("batch")).applyInArrow(_scorer(shards, modulus, held_out, tokens, kinds), _SCORES)

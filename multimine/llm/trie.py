@@ -4,7 +4,7 @@ Each level is one monotone sequence: entry (parent, symbol) of the level is the
 number parent * universe + symbol, parents being places in the level above.  So
 the children of a parent lie together, and a child is found by a successor
 search for its number: the high bits name a bucket, which holds about one entry.
-Values (smoothed probabilities) are codes into a small book per level.
+Values (smoothed probabilities, and back-off weights) are codes on a fixed logarithmic scale.
 
 Levels can be written to files and mapped into memory; all queries are vectorised.
 """
@@ -17,7 +17,6 @@ from typing import NamedTuple
 import numpy as np
 
 _U = np.uint64
-BOOK = 255
 
 
 class EliasFano:
@@ -119,23 +118,28 @@ class EliasFano:
         return self.low.nbytes + self.high.nbytes + self.ones.nbytes
 
 
-def quantise(values: np.ndarray, codes: int = BOOK) -> tuple[np.ndarray, np.ndarray]:
-    """(codes, book): code 0 stands for no value; bins hold equally many values and are valued at their mean."""
-    if not len(values):
-        return np.zeros(0, np.uint8), np.zeros(1, np.float32)
-    levels, counts = np.unique(values, return_counts=True)
-    if len(levels) <= codes:
-        return (np.searchsorted(levels, values) + 1).astype(np.uint8), np.concatenate([[0], levels]).astype(np.float32)
-    bins = np.minimum((np.cumsum(counts) - counts) * codes // counts.sum(), codes - 1)
-    used, bins = np.unique(bins, return_inverse=True)
-    book = np.bincount(bins, levels * counts) / np.bincount(bins, counts)
-    return (bins[np.searchsorted(levels, values)] + 1).astype(np.uint8), np.concatenate([[0], book]).astype(np.float32)
+#: Values are quantised by their logarithm: this many codes of a step of this size (base 10), the first for 1.
+CODES, STEP = 4095, 0.003
+
+
+def quantise(values: np.ndarray) -> np.ndarray:
+    """Codes of values in (0, 1], to the nearest step, so the error is 0.35 % at most down to 1e-12; code 0 stands for no value."""
+    values = np.asarray(values, np.float64)
+    there = values > 0
+    steps = np.round(-np.log10(values, where=there, out=np.zeros(len(values))) / STEP)
+    return np.where(there, np.clip(steps, 0, CODES - 1) + 1, 0).astype(np.uint16)
+
+
+def dequantise(codes: np.ndarray) -> np.ndarray:
+    return np.where(codes > 0, 10.0 ** (-STEP * (codes.astype(np.float64) - 1)), 0.0)
 
 
 class Level(NamedTuple):
+    """Entries, the codes of their probabilities, and of the weights they give to what stands below them (none on the last level)."""
+
     entries: EliasFano
     codes: np.ndarray
-    book: np.ndarray
+    weights: np.ndarray
 
 
 class NgramTrie:
@@ -145,33 +149,36 @@ class NgramTrie:
         self.universe, self.levels = universe, levels
 
     @classmethod
-    def build(cls, universe: int, parents: list[np.ndarray], symbols: list[np.ndarray], values: list[np.ndarray]) -> NgramTrie:
-        """For each level: places of the parents in the level above (zeros for the first), symbols, values; sorted by parent and symbol."""
+    def build(cls, universe: int, parents: list[np.ndarray], symbols: list[np.ndarray], values: list[np.ndarray], weights: list[np.ndarray]) -> NgramTrie:
+        """For each level: places of the parents in the level above (zeros for the first), symbols, values, weights; sorted by parent and symbol."""
         made = []
-        for p, s, v in zip(parents, symbols, values, strict=True):
-            codes, book = quantise(np.asarray(v, np.float64))
-            made.append(Level(EliasFano.build(p.astype(np.uint64) * _U(universe) + s.astype(np.uint64)), codes, book))
+        for p, s, v, w in zip(parents, symbols, values, weights, strict=True):
+            made.append(Level(EliasFano.build(p.astype(np.uint64) * _U(universe) + s.astype(np.uint64)), quantise(v), quantise(w)))
         return cls(universe, made)
 
     def child(self, level: int, parents: np.ndarray, symbols: np.ndarray) -> np.ndarray:
-        """Place in ``level`` of each symbol below each parent; -1 where it isn't there, or the parent is -1."""
+        """Place in ``level`` of each symbol below each parent; -1 where it isn't there, or the parent is -1, or the symbol beyond the universe."""
         out = np.full(len(symbols), -1, np.int64)
-        real = np.flatnonzero(parents >= 0)
+        real = np.flatnonzero((parents >= 0) & (symbols < self.universe))
         out[real] = self.levels[level].entries.find(parents[real].astype(np.uint64) * _U(self.universe) + symbols[real].astype(np.uint64))
         return out
 
-    def values(self, level: int, places: np.ndarray) -> np.ndarray:
-        return self.levels[level].book[self.codes(level, places)]
+    @staticmethod
+    def _at(codes: np.ndarray, places: np.ndarray) -> np.ndarray:
+        return np.where(places >= 0, codes[np.maximum(places, 0)], 0).astype(np.uint16) if len(codes) else np.zeros(len(places), np.uint16)
 
     def codes(self, level: int, places: np.ndarray) -> np.ndarray:
-        """Codes of places; 0 for -1."""
-        codes = np.asarray(self.levels[level].codes)
-        return np.where(places >= 0, codes[np.maximum(places, 0)], 0).astype(np.uint8) if len(codes) else np.zeros(len(places), np.uint8)
+        """Codes of the probabilities at places; 0 for -1."""
+        return self._at(np.asarray(self.levels[level].codes), places)
+
+    def weights(self, level: int, places: np.ndarray) -> np.ndarray:
+        """Codes of the weights at places; 0 for -1."""
+        return self._at(np.asarray(self.levels[level].weights), places)
 
     def save(self, folder: str) -> None:
         os.makedirs(folder, exist_ok=True)
         for i, lv in enumerate(self.levels):
-            for name, x in (("low", lv.entries.low), ("high", lv.entries.high), ("ones", lv.entries.ones), ("codes", lv.codes), ("book", lv.book)):
+            for name, x in (("low", lv.entries.low), ("high", lv.entries.high), ("ones", lv.entries.ones), ("codes", lv.codes), ("weights", lv.weights)):
                 np.save(f"{folder}/{i}-{name}.npy", x)
             np.save(f"{folder}/{i}-shape.npy", np.array([lv.entries.count, lv.entries.low_bits, self.universe], np.uint64))
 
@@ -181,7 +188,7 @@ class NgramTrie:
         levels, i, universe = [], 0, 1
         while os.path.exists(f"{folder}/{i}-shape.npy"):
             count, bits, universe = (int(x) for x in np.load(f"{folder}/{i}-shape.npy"))
-            x = {n: np.load(f"{folder}/{i}-{n}.npy", mmap_mode="r") for n in ("low", "high", "ones", "codes", "book")}
-            levels.append(Level(EliasFano(x, count, bits), x["codes"], x["book"]))
+            x = {n: np.load(f"{folder}/{i}-{n}.npy", mmap_mode="r") for n in ("low", "high", "ones", "codes", "weights")}
+            levels.append(Level(EliasFano(x, count, bits), x["codes"], x["weights"]))
             i += 1
         return cls(universe, levels)

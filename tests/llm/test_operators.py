@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from multimine import _tokenizer_assets
-from multimine.llm import decontaminate, lines, linededup, lmscore, minhash, packing, perplexity, secretscan, substring, warc
+from multimine.llm import decontaminate, lines, linededup, lmscore, minhash, packing, perplexity, secretscan, substring, trie, warc
 from multimine.llm.common import Scratch
 from multimine.llm.trie import EliasFano, NgramTrie
 
@@ -230,18 +230,38 @@ def test_archives(spark):
     assert warc.round_trip(pages.limit(0)).count() == 0
 
 
-@pytest.mark.parametrize("batch_bytes", [1 << 22, 60_000])
-def test_language_model_scores(docs, texts, empty, batch_bytes):
+@pytest.mark.parametrize("batch_bytes,shard_bytes", [(1 << 22, 1 << 24), (60_000, 100_000)])
+def test_language_model_scores(docs, texts, empty, batch_bytes, shard_bytes):
     held = {i: zlib.crc32(("" if i is None else str(i)).encode()) % 7 == 2 for i, _ in texts}
     tokens = {i: [*words(fold(t)), "</s>"] for i, t in texts}
-    seen = Counter(x for i, ws in tokens.items() if not held[i] for x in ws)
-    n, v = sum(seen.values()), len(seen)
-    got = by_id(lmscore.score_texts(docs, batch_bytes=batch_bytes))
+    one, two, three = Counter(), Counter(), Counter()
+    for i, ws in tokens.items():
+        if not held[i]:
+            one.update(ws)
+            one[None] += 1
+            two.update(zip([None, *ws], ws, strict=False))
+            three.update(zip([None, *ws], ws, ws[1:], strict=False))
+    starts = one.pop(None)
+    n, v = sum(one.values()), len(one)
+    got = by_id(lmscore.score_texts(docs, batch_bytes=batch_bytes, shard_bytes=shard_bytes))
+
+    def coded(x):
+        return 10 ** (-trie.STEP * round(-math.log10(x) / trie.STEP)) if x else 0
+
     own = base = 0
     for i, ws in tokens.items():
         r = got[i]
-        assert (r.held_out, r.n_tokens, r.n_known, r.train_tokens) == (held[i], len(ws), sum(seen[x] > 0 for x in ws), n)
-        assert math.isclose(r.base_score, sum(math.log10((seen[x] + 1) / (n + v + 1)) for x in ws), rel_tol=1e-9)
+        assert (r.held_out, r.n_tokens, r.n_known, r.train_tokens) == (held[i], len(ws), sum(one[x] > 0 for x in ws), n)
+        assert math.isclose(r.base_score, sum(math.log10((one[x] + 1) / (n + v + 1)) for x in ws), rel_tol=1e-9)
+        score, before = 0, [None, *ws]
+        for k, w in enumerate(ws):
+            c = starts if k == 0 else one[before[k]]
+            p = coded(two[before[k], w] / (c + lmscore.PAIR_PRIOR)) + lmscore.PAIR_PRIOR / (c + lmscore.PAIR_PRIOR) * (one[w] + 1) / (n + v + 1)
+            if k:
+                h = two[before[k - 1], before[k]]
+                p = coded(three[before[k - 1], before[k], w] / (h + lmscore.TRIPLE_PRIOR)) + (coded(lmscore.TRIPLE_PRIOR / (h + lmscore.TRIPLE_PRIOR)) if h else 1) * p
+            score += math.log10(p)
+        assert math.isclose(r.score, score, rel_tol=1e-9)
         if held[i]:
             own, base = own + r.score, base + r.base_score
     assert own > base
@@ -249,12 +269,15 @@ def test_language_model_scores(docs, texts, empty, batch_bytes):
 
 
 def test_smoothed_shares_sum_to_one():
-    words_ = np.array([5, 9, 12], np.uint64)
-    contexts, following, counts = np.array([0, 0, 0, 2]), np.array([1, 4, 7, 4]), np.array([1, 2, 5, 1])
-    trie = lmscore.shard_trie(words_, contexts, following, counts)
-    share = trie.values(1, trie.child(1, contexts, following))
-    back = trie.values(0, np.array([0, 2]))
-    assert np.allclose([share[:3].sum() + back[0], share[3] + back[1]], 1, atol=1e-6)
+    words_, totals = np.array([5, 9, 12]), np.array([8, 0, 4])
+    contexts, following, counts = np.array([0, 0, 0, 2]), np.array([1, 4, 7, 4]), np.array([1, 2, 5, 4])
+    made = lmscore.shard_trie(words_, totals, (contexts, following, counts), (np.array([2, 2, 3]), np.array([3, 8, 1]), np.array([2, 3, 4])))
+    at = made.child(1, contexts, following)
+    share, back = trie.dequantise(made.codes(1, at)), trie.dequantise(made.weights(0, np.arange(3)))
+    assert np.allclose([share[:3].sum() + back[0], back[1], share[3] + back[2]], 1, atol=0.004)
+    deep = trie.dequantise(made.codes(2, made.child(2, at[[2, 2, 3]], np.array([3, 8, 1]))))
+    below = trie.dequantise(made.weights(1, at))
+    assert np.allclose([deep[:2].sum() + below[2], deep[2] + below[3]], 1, atol=0.004)
 
 
 @pytest.mark.parametrize("n,top", [(0, 1), (1, 5), (10, 12), (500, 1 << 20), (5000, 1 << 60), (5, 2**63)])
@@ -272,11 +295,11 @@ def test_mapped_trie_of_three_levels(tmp_path):
     grams = [sorted({tuple(tokens[i : i + k].tolist()) for i in range(len(tokens) - k + 1)}) for k in (1, 2, 3)]
     place = [{g: i for i, g in enumerate(x)} for x in grams]
     parents = [np.zeros(len(grams[0]), np.int64), *(np.array([place[k - 1][g[:-1]] for g in grams[k]]) for k in (1, 2))]
-    NgramTrie.build(30, parents, [np.array([g[-1] for g in x]) for x in grams], [rng.random(len(x)) for x in grams]).save(str(tmp_path))
-    trie = NgramTrie.mapped(str(tmp_path))
+    NgramTrie.build(30, parents, [np.array([g[-1] for g in x]) for x in grams], [rng.random(len(x)) for x in grams], [rng.random(len(x)) for x in grams]).save(str(tmp_path))
+    mapped = NgramTrie.mapped(str(tmp_path))
     asked, at = rng.integers(0, 30, (1000, 3)), np.zeros(1000, np.int64)
     for k in range(3):
-        at = trie.child(k, at, asked[:, k])
+        at = mapped.child(k, at, asked[:, k])
         assert at.tolist() == [place[k].get(tuple(q[: k + 1]), -1) for q in asked.tolist()]
 
 
