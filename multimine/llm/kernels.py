@@ -8,6 +8,7 @@ ASCII, so UTF-8 continuation bytes are always word bytes.
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -33,12 +34,11 @@ ALNUM = _byte_set((0x00, 0x2F), (0x3A, 0x60), (0x7B, 0x7F))
 FOLD = np.arange(256, dtype=np.uint8)
 FOLD[65:91] += 32
 
-_rng = np.random.default_rng(20240611)
-_BYTE_VALUES = _rng.integers(1, 2**63, 256, dtype=np.uint64) | _M(1)
-_FOLDED_VALUES = _BYTE_VALUES[FOLD]
-_BASE = 0x9E3779B97F4A7C15 | 1
-_WINDOW_BASE = 0xD6E8FEB86659FD93 | 1
-_powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+#: Masks of the first 0 to 8 bytes of a little-endian word.
+_MASKS = np.array([(1 << 8 * i) - 1 for i in range(9)], np.uint64)
+_STEP, _PAIR, _SIZE = _M(0x9E3779B97F4A7C15), _M(0xD6E8FEB86659FD93), _M(0xA24BAED4963EE407)
+#: Longer words are hashed one by one.
+LONG_WORD = 256
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -51,20 +51,6 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def powers(base: int, n: int) -> tuple[np.ndarray, np.ndarray]:
-    """base**i and base**-i modulo 2**64 for i < n, at least."""
-    have = _powers.get(base)
-    if have is None or len(have[0]) < n:
-        n = max(n, BLOCK_BYTES + 64)
-        out = []
-        for b in (base, pow(base, -1, 1 << 64)):
-            steps = np.full(n, b % (1 << 64), np.uint64)
-            steps[0] = 1
-            out.append(np.cumprod(steps, dtype=np.uint64))
-        have = _powers[base] = (out[0], out[1])
-    return have
-
-
 def text_buffer(texts: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
     """Bytes and row offsets of a string column; null counts as empty."""
     if isinstance(texts, pa.ChunkedArray):
@@ -113,25 +99,61 @@ def find_words(data: np.ndarray, offs: np.ndarray, lut: np.ndarray = SPACED) ->
 
 
 def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, fold: bool) -> np.ndarray:
-    """A 64-bit hash of each word's bytes, with A-Z lower-cased if ``fold``."""
-    n = len(data)
-    up, down = powers(_BASE, n + 1)
-    sums = np.empty(n + 1, np.uint64)
-    sums[0] = 0
-    np.cumsum((_FOLDED_VALUES if fold else _BYTE_VALUES)[data] * up[:n], out=sums[1:])
-    return mix64((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(np.uint64) * _M(0xA24BAED4963EE407))
+    """A 64-bit hash of each word's bytes, with A-Z lower-cased if ``fold``.
+
+    Eight bytes at a time, scattered after each step, so no regular pattern in
+    a long word cancels out; words beyond LONG_WORD take a cryptographic hash.
+    """
+    if not len(starts):
+        return np.zeros(0, np.uint64)
+    padded = np.zeros(len(data) + 8, np.uint8)
+    padded[: len(data)] = FOLD[data] if fold else data
+    wide = np.ndarray(len(data) + 1, "<u8", padded, strides=(1,))
+    sizes = ends - starts
+    h = mix64((wide[starts] & _MASKS[np.minimum(sizes, 8)]) ^ sizes.astype(np.uint64) * _SIZE)
+    live, at = np.flatnonzero(sizes > 8), 8
+    while len(live) and at < LONG_WORD:
+        h[live] = mix64(h[live] * _STEP + (wide[starts[live] + at] & _MASKS[np.minimum(sizes[live] - at, 8)]))
+        at += 8
+        live = live[sizes[live] > at]
+    for i in live.tolist():
+        h[i] = int.from_bytes(hashlib.blake2b(padded[starts[i] : ends[i]].tobytes(), digest_size=8).digest(), "little")
+    return h
+
+
+def _joined(left: np.ndarray, right: np.ndarray) -> np.ndarray:
+    x = left * _PAIR
+    x += right
+    x ^= x >> _M(32)
+    x *= _STEP
+    x ^= x >> _M(29)
+    return x
 
 
 def window_hashes(words: np.ndarray, length: int) -> np.ndarray:
-    """A hash of each run of ``length`` word hashes, by its first position; runs may cross rows."""
-    n = len(words)
-    if n < length:
+    """A hash of each run of ``length`` word hashes, by its first position; runs may cross rows.
+
+    Runs of doubled length are hashed from their halves, the last ones from two
+    that overlap.
+    """
+    if len(words) < length:
         return np.zeros(0, np.uint64)
-    up, down = powers(_WINDOW_BASE, n + 1)
-    sums = np.empty(n + 1, np.uint64)
-    sums[0] = 0
-    np.cumsum(words * up[:n], out=sums[1:])
-    return mix64((sums[length:] - sums[: n + 1 - length]) * down[: n + 1 - length] + _M(length))
+    have, reach = words, 1
+    while reach * 2 <= length:
+        have = _joined(have[:-reach], have[reach:])
+        reach *= 2
+    rest = length - reach
+    if rest:
+        have = _joined(have[: len(have) - rest], have[rest:])
+    return mix64(have + _M(length))
+
+
+def cuts_of(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct values of sorted ``keys`` and where each begins, with the end last; work in proportion to the keys."""
+    if not len(keys):
+        return keys, np.zeros(1, np.int64)
+    heads = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
+    return keys[heads], np.append(heads, len(keys))
 
 
 def row_of_word(first: np.ndarray) -> np.ndarray:

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .common import hash_sample, small_arrow_batches
+from .common import hash_sample
 
 # Fixed values of the patterns.
 KEYWORDS = (b"password", b"passwd", b"secret", b"token", b"apikey", b"api_key")
@@ -299,7 +299,6 @@ def find_secrets(docs: DataFrame, net: CharNet | None) -> DataFrame:
     Spans are kind:start:end in code points, the end exclusive.  A null text
     is empty.  Without a network only the patterns are used.
     """
-    small_arrow_batches(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return texts.mapInArrow(_scanner(net), "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string")
 

@@ -15,6 +15,7 @@ With more data the lists get shorter and more: never more entries than windows.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable, Iterator
 from itertools import compress
 
@@ -24,10 +25,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .common import BATCH_BYTES, Batches, Scratch
+from .common import BATCH_BYTES, Batches, Scratch, pack_sorted, shard_of, unpack_sorted, unpack_table
 
 WINDOW_WORDS = 35
 FIRST_WORDS = 9
+#: Bytes of text whose windows one shard of the hash space counts, about.
+SHARD_BYTES = 16 << 20
 
 
 def levels(window: int, first: int) -> list[int]:
@@ -51,6 +54,8 @@ def _read(texts: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
 
 def _least_parts(parts: np.ndarray, window: int, length: int, able: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """For each window its smallest part; the places of parts that are the smallest of an able window."""
+    if not len(able):
+        return parts[:0], np.zeros(0, np.int64)
     span = window - length + 1
     least = K.sliding(np.minimum, parts, span)[: len(able)]
     shown = np.where(able, least, np.uint64(0))
@@ -59,10 +64,6 @@ def _least_parts(parts: np.ndarray, window: int, length: int, able: np.ndarray)
     return least, np.flatnonzero((parts[: len(reached)] == reached) & (reached != 0))
 
 
-def _shard_of(hashes: np.ndarray, shards: int) -> np.ndarray:
-    return ((hashes >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int64)
-
-
 def _survivors(texts: pa.ChunkedArray, replies: list[tuple[int, int, bytes]], lengths: list[int], shards: int, upto: int) -> Iterator[tuple]:
     """Walk the levels; at ``upto`` stop before its replies are used.
 
@@ -87,12 +88,11 @@ def _survivors(texts: pa.ChunkedArray, replies: list[tuple[int, int, bytes]], le
         if not len(entries):
             able = np.zeros(len(able), bool)
             continue
-        shard = _shard_of(entries, shards)
-        cuts = np.searchsorted(shard, np.arange(shards + 1))
+        which, cuts = K.cuts_of(shard_of(entries, shards))
         known = np.zeros(len(entries), bool)
-        for s, b in bits.get(level, {}).items():
-            n = int(cuts[s + 1] - cuts[s])
-            known[cuts[s] : cuts[s + 1]] = np.unpackbits(np.frombuffer(b, np.uint8), count=n).view(bool)
+        told = bits.get(level, {})
+        for s, a, z in zip(which.tolist(), cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+            known[a:z] = np.unpackbits(np.frombuffer(told[s], np.uint8), count=z - a).view(bool)
         at = np.minimum(np.searchsorted(entries, key[: len(able)]), len(entries) - 1)
         able = able & known[at] & (entries[at] == key[: len(able)])
     return first, np.flatnonzero(able)
@@ -101,27 +101,43 @@ def _survivors(texts: pa.ChunkedArray, replies: list[tuple[int, int, bytes]], le
 def _asker(lengths: list[int], shards: int, level: int) -> Callable:
     """A batch's entries of one level, as a sorted list for each shard; 'many' marks those that occur twice here already."""
 
-    def ask(texts: pa.Table, replies: pa.Table | None) -> pa.Table:
-        told = [] if replies is None else list(zip(replies["level"].to_pylist(), replies["shard"].to_pylist(), replies["bits"].to_pylist(), strict=True))
-        entries, counts = _survivors(texts["text"], told, lengths, shards, level)
-        shard = _shard_of(entries, shards)
-        which, cuts = np.unique(shard, return_index=True)
-        cuts = [*cuts.tolist(), len(entries)]
-        lists = [entries[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
-        many = [np.packbits(counts[a:b] > 1).tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
-        batch = texts["batch"][0].as_py() if texts.num_rows else 0
-        return pa.table({"batch": pa.array([batch] * len(lists), pa.int32()), "shard": pa.array(which.tolist(), pa.int32()), "entries": pa.array(lists, pa.binary()), "many": pa.array(many, pa.binary())})
+    def ask(batch: int, texts: pa.Table, replies: list[tuple[int, int, bytes]]) -> pa.Table:
+        entries, counts = _survivors(texts["text"], replies, lengths, shards, level)
+        which, cuts = K.cuts_of(shard_of(entries, shards))
+        parts = list(zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True))
+        return pa.table({"batch": pa.array([batch] * len(parts), pa.int64()), "shard": pa.array(which.tolist(), pa.int64()), "entries": pa.array([pack_sorted(entries[a:z]) for a, z in parts], pa.binary()),
+                         "many": pa.array([np.packbits(counts[a:z] > 1).tobytes() for a, z in parts], pa.binary())})
 
     return ask
 
 
-def _alone(ask: Callable) -> Callable:
-    return lambda texts: ask(texts, None)
+def _first(ask: Callable) -> Callable:
+    """The first level: batches ask where they lie."""
+
+    def run(batches):
+        for b in batches:
+            for number, packed in zip(b["batch"].to_pylist(), b["packed"], strict=True):
+                yield from ask(number, unpack_table(packed.as_py()), []).to_batches()
+
+    return run
+
+
+def _again(ask: Callable) -> Callable:
+    def run(held: pa.Table, replies: pa.Table) -> pa.Table:
+        if not held.num_rows:
+            raise ValueError("replies without a batch")
+        return ask(held["batch"][0].as_py(), unpack_table(held["packed"][0].as_py()), _told(replies))
+
+    return run
+
+
+def _told(replies: pa.Table) -> list[tuple[int, int, bytes]]:
+    return list(zip(replies["level"].to_pylist(), replies["shard"].to_pylist(), replies["bits"].to_pylist(), strict=True))
 
 
 def _counter(level: int) -> Callable:
     def count(asked: pa.Table) -> pa.Table:
-        lists = [np.frombuffer(b, np.uint64) for b in asked["entries"].to_pylist()]
+        lists = [unpack_sorted(b) for b in asked["entries"].to_pylist()]
         many = np.concatenate([np.unpackbits(np.frombuffer(b, np.uint8), count=len(x)) for b, x in zip(asked["many"].to_pylist(), lists, strict=True)])
         every = np.concatenate(lists)
         order = np.argsort(every, kind="stable")
@@ -139,9 +155,9 @@ def _counter(level: int) -> Callable:
 
 
 def _remover(lengths: list[int], shards: int) -> Callable:
-    def remove(texts: pa.Table, replies: pa.Table) -> pa.Table:
-        told = list(zip(replies["level"].to_pylist(), replies["shard"].to_pylist(), replies["bits"].to_pylist(), strict=True))
-        first, starts = _survivors(texts["text"], told, lengths, shards, len(lengths))
+    def remove(held: pa.Table, replies: pa.Table) -> pa.Table:
+        texts = unpack_table(held["packed"][0].as_py())
+        first, starts = _survivors(texts["text"], _told(replies), lengths, shards, len(lengths))
         gone = K.covered(np.zeros(int(first[-1]), bool), starts, lengths[-1])
         n, removed, kept = np.diff(first), [], []
         for a, b, text in zip(first[:-1].tolist(), first[1:].tolist(), texts["text"].to_pylist(), strict=True):
@@ -159,21 +175,23 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW_WORDS, first: int = FIR
 
     Null texts have no words, texts of fewer words than the window lose none.
     Repeated rows are copies of each other.  An empty table gives no rows.
+    Windows are told apart by 64-bit hashes, of a part at each level and of the
+    whole at the last, so a window is lost by chance only if all levels collide.
     """
     scratch = Scratch(docs.sparkSession, "substring")
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     dealt = Batches(scratch, texts, batch_bytes)
-    lengths = levels(window, first)
-    replies = None
+    lengths, shards = levels(window, first), max(1, math.ceil(dealt.bytes / SHARD_BYTES))
+    schema, replies = "batch long, shard long, entries binary, many binary", None
     for level in range(len(lengths)):
-        ask, schema = _asker(lengths, dealt.shards, level), "batch int, shard int, entries binary, many binary"
+        ask = _asker(lengths, shards, level)
         if replies is None:
-            asked = dealt.table.groupBy("batch").applyInArrow(_alone(ask), schema)
+            asked = dealt.table.select("batch", "packed").mapInArrow(_first(ask), schema)
         else:
-            asked = dealt.table.groupBy("batch").cogroup(replies.groupBy("batch")).applyInArrow(ask, schema)
-        new = scratch.save(asked.groupBy("shard").applyInArrow(_counter(level), "batch int, level int, shard int, bits binary"), f"replies-{level}")
+            asked = dealt.table.groupBy("batch").cogroup(replies.groupBy("batch")).applyInArrow(_again(ask), schema)
+        new = scratch.save(asked.groupBy("shard").applyInArrow(_counter(level), "batch long, level int, shard long, bits binary"), f"replies-{level}")
         replies = new if replies is None else replies.union(new)
-    return dealt.table.groupBy("batch").cogroup(replies.groupBy("batch")).applyInArrow(_remover(lengths, dealt.shards), "doc_id long, n_words long, n_removed long, kept string")
+    return dealt.table.groupBy("batch").cogroup(replies.groupBy("batch")).applyInArrow(_remover(lengths, shards), "doc_id long, n_words long, n_removed long, kept string")
 
 
 def digest(removed: DataFrame) -> DataFrame:

@@ -1,11 +1,15 @@
 """Cases that a shortened operator loses."""
 
+import time
+import zlib
+
 import numpy as np
 import pyarrow as pa
+import pytest
 from tokenizers import Tokenizer
 
 from multimine import _tokenizer_assets
-from multimine.llm import minhash, packing, secretscan
+from multimine.llm import decontaminate, kernels, lines, lmscore, minhash, packing, secretscan, substring
 
 
 def test_a_pair_is_verified_although_an_earlier_band_agrees_in_eight_bits(spark):
@@ -39,10 +43,94 @@ def test_the_threshold_keeps_the_recall_when_findings_are_hard_to_tell():
     assert abs(net.precision - y[held][sure].mean()) < 1e-9
 
 
-def test_special_tokens_in_a_text_are_one_id_as_by_the_tokenizer():
-    path = _tokenizer_assets.path(packing.TOKENIZER)
-    coder = Tokenizer.from_file(path)
-    texts = ["a <|endoftext|> b", "x<|startoftext|>y <|endoftext|><|endoftext|>", "<|ENDOFTEXT|> <| endoftext |> É<|endoftext|>é 日<|startoftext|>", "plain don't 12"]
-    got = [np.frombuffer(x, "<u2").tolist() for x in packing.token_ids(texts, path)]
-    assert got == [coder.encode(t, add_special_tokens=False).ids for t in texts]
-    assert 49407 in got[0]
+def test_ids_are_the_tokenizers_own():
+    """Literal special tokens, another file with another splitter, and characters of all kinds."""
+    rng = np.random.default_rng(8)
+    texts = ["a <|endoftext|> b", "x<|startoftext|>y <|endoftext|><|endoftext|>", "<|ENDOFTEXT|> <| endoftext |> É<|endoftext|>é 日<|startoftext|>", "plain don't 12", "", None, "\x85\xa0\u2003 e\u0301 İ ǅ ß ﬁ ½ ٣"]
+    texts += ["".join(map(chr, rng.choice([*range(9, 14), *range(32, 127), 0x85, 0xA0, *range(0xC0, 0x180), 0x301, 0x130, 0x2003, 0x3042, 0x1F600], 60))) for _ in range(400)]
+    for name in (packing.TOKENIZER, "byte_bpe_50k.json"):
+        path = _tokenizer_assets.path(name)
+        coder = Tokenizer.from_file(path)
+        assert packing.token_ids(texts, path) == [coder.encode(t or "", add_special_tokens=False).ids for t in texts]
+    assert 49407 in packing.token_ids(texts[:1], _tokenizer_assets.path(packing.TOKENIZER))[0]
+
+
+def shingles(t):
+    w = t.lower().split()
+    return {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
+
+
+def test_no_link_is_lost_near_the_threshold(spark):
+    """Drifting copies at similarities about 0.75, with strays in their bands: the components of brute force."""
+    rng = np.random.default_rng(9)
+    texts = []
+    for family in range(12):
+        base = [f"f{family}w{i}" for i in range(120)]
+        for _ in range(14):
+            copy = list(base)
+            for at in rng.integers(0, 120, rng.integers(0, 6)):
+                copy[at] = f"x{rng.integers(0, 1 << 30)}"
+            texts.append(" ".join(copy))
+            if rng.random() < 0.5:
+                base = copy
+    texts = [texts[i] for i in rng.permutation(len(texts))]
+    sets, head, near = [shingles(t) for t in texts], list(range(len(texts))), 0
+
+    def find(i):
+        while head[i] != i:
+            i = head[i]
+        return i
+
+    for i in range(len(texts)):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            if both and 100 * both >= 75 * (len(sets[i]) + len(sets[j]) - both):
+                near += 100 * both < 80 * (len(sets[i]) + len(sets[j]) - both)
+                a, b = find(i), find(j)
+                head[max(a, b)] = min(a, b)
+    got = {r.doc_id: r.component_id for r in minhash.near_duplicates(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert near > 30 and got == {i: find(i) for i in range(len(texts))}
+
+
+def thue_morse(n):
+    return "".join("ab"[i.bit_count() & 1] for i in range(n)), "".join("ba"[i.bit_count() & 1] for i in range(n))
+
+
+@pytest.mark.parametrize("letters", [8, 9, 256, 257, 1024, 2048, 4096])
+def test_long_regular_words_differ(letters):
+    texts = [x for x in thue_morse(letters)]
+    for fold in (False, True):
+        data, offs = kernels.text_buffer(pa.array([*texts, texts[0]]))
+        starts, ends, _ = kernels.find_words(data, offs)
+        a, b, c = kernels.word_hashes(data, starts, ends, fold).tolist()
+        assert a != b and a == c
+    words = np.array([5, 9], np.uint64)
+    for i in (0, 1):
+        pattern = words[[int(x == "b") ^ i for x in texts[0]]]
+        assert kernels.window_hashes(pattern, letters)[0] != kernels.window_hashes(words[[int(x == "b") ^ (1 - i) for x in texts[0]]], letters)[0]
+
+
+def test_operators_tell_long_regular_words_apart(spark):
+    x, y = thue_morse(1024)
+    pair = " ".join(f"w{i}" for i in range(60))
+    docs = spark.createDataFrame([(1, f"{x} {pair}"), (2, f"{y} {pair}"), (3, f"{x}\n{y}\n" + "word " * 3)], "doc_id long, text string")
+    assert [len(set(map(int, a)) & set(map(int, b))) for a, b in [list(minhash.shingle_sets(pa.array([f"{x} a b c d", f"{y} a b c d"])))]] == [0]
+    bench = spark.createDataFrame([(1, y)], "item_id long, text string")
+    assert {r.doc_id: r.n_hit for r in decontaminate.contamination(docs, bench).collect()} == {1: 0, 2: 1, 3: 1}
+    long = spark.createDataFrame([(i, f"{w} " + " ".join(f"v{j}" for j in range(34))) for i, w in ((1, x), (2, y))], "doc_id long, text string")
+    assert {r.n_removed for r in substring.remove_repeats(long).collect()} == {0}
+    scored = {r.doc_id: (r.n_known, r.n_tokens) for r in lmscore.score_texts(spark.createDataFrame([(0, x), (2, y)], "doc_id long, text string")).collect()}
+    held = {i: zlib.crc32(str(i).encode()) % 7 == 2 for i in (0, 2)}
+    assert not any(held.values()) and scored == {0: (2, 2), 2: (2, 2)}
+    assert {r.doc_id: r.n_dup_lines for r in lines.judge_lines(docs, None).collect()}[3] == 0
+
+
+def test_repetitive_texts_and_equal_items(spark):
+    """Megabytes of one word against an item of one word, and a thousand equal items: no product of the two."""
+    bench = [(i, " ".join(f"q{j}" for j in range(40))) for i in range(1000)] + [(5000, "x " * 20_000)]
+    docs = spark.createDataFrame([(1, "x " * 1_500_000), (2, " ".join(f"q{j}" for j in range(5, 35)) + " end")], "doc_id long, text string")
+    began = time.perf_counter()
+    got = {r.doc_id: r for r in decontaminate.contamination(docs, spark.createDataFrame(bench, "item_id long, text string")).collect()}
+    assert time.perf_counter() - began < 60
+    assert (got[1].n_hit, got[1].n_items, got[1].longest_words, got[1].longest_start, got[1].longest_item) == (1_500_000, 1, 20_000, 0, "5000")
+    assert (got[2].n_hit, got[2].n_items, got[2].longest_words) == (30, 1000, 30)
