@@ -366,25 +366,78 @@ def test_secret_network_learns():
     assert (sure == (y == 1)).mean() > 0.97
 
 
-def test_perplexity(docs, empty, spark):
-    labels = spark.read.parquet(f"{FOLDER}/labels.parquet")
-    got = by_id(perplexity.judge_perplexity(docs, labels))
+def kneser_ney(trusted, order):
+    """Interpolated modified Kneser-Ney over bytes in plain Python: a function of an n-gram."""
+    edge = lambda t: (0,) * (order - 1) + tuple(b + 1 for b in t.encode()) + (0,)
+    counts = [Counter()]
+    for t in trusted:
+        s = edge(t)
+        counts[0].update(s[i : i + order] for i in range(len(s) - order + 1))
+    for _ in range(order - 1):
+        counts.append(Counter(g[1:] for g in counts[-1]))
+    rows = []
+    for c in counts[::-1]:
+        t = Counter(min(n, 5) for n in c.values())
+        cut = perplexity.discounts(t[1], t[2], t[3], t[4])
+        total, saved = Counter(), Counter()
+        for g, n in c.items():
+            total[g[:-1]] += n
+            saved[g[:-1]] += cut[min(n, 3) - 1]
+        rows.append((c, cut, total, saved))
+
+    def p(gram):
+        out = 1 / perplexity.ALPHABET
+        for k, (c, cut, total, saved) in enumerate(rows, 1):
+            g = gram[order - k :]
+            h = g[:-1]
+            n = c.get(g, 0)
+            out = ((n - cut[min(n, 3) - 1]) / total[h] if n else 0) + (saved[h] / total[h] if total[h] else 1) * out
+        return out
+
+    return edge, p
+
+
+@pytest.mark.parametrize("batch_bytes,shard_bytes", [(1 << 23, 1 << 26), (60_000, 100_000)])
+def test_perplexity(docs, texts, empty, spark, batch_bytes, shard_bytes):
+    labels = spark.read.parquet(f"{FOLDER}/labels.parquet").withColumns({"gram": F.lit(1), "shard": F.lit(2)})
+    got = by_id(perplexity.judge_perplexity(docs, labels, batch_bytes=batch_bytes, shard_bytes=shard_bytes))
     truth = {r.doc_id: r.quality for r in labels.collect()}
+    trusted = {r.doc_id for r in labels.collect() if r.quality == 1 and not r.toxic}
+    held = {r.doc_id for r in docs.where(perplexity.held_out()).select("doc_id").collect()}
+    edge, p = kneser_ney([t for i, t in texts if i in trusted - held and t is not None], perplexity.ORDER)
+    known = {}
+    for i, t in texts:
+        s = edge(t or "")
+        bits = 0
+        for at in range(len(s) - perplexity.ORDER + 1):
+            g = s[at : at + perplexity.ORDER]
+            if g not in known:
+                known[g] = math.log2(p(g))
+            bits += known[g]
+        assert got[i].n_bytes == len((t or "").encode()) and math.isclose(got[i].perplexity, 2 ** (-bits / (len(s) - perplexity.ORDER + 1)), rel_tol=1e-6)
+    by_lang = defaultdict(list)
+    for i in trusted & held:
+        if got[i].n_bytes:
+            by_lang[got[i].lang].append(math.floor(math.log2(got[i].perplexity) * perplexity.STEPS))
+    for r in got.values():
+        own = sorted(by_lang[r.lang])
+        if not own:
+            assert r.threshold is None and r.kept
+            continue
+        limit = 2 ** ((own[math.ceil(perplexity.QUANTILE * len(own)) - 1] + 1) / perplexity.STEPS) * perplexity.SLACK
+        assert math.isclose(r.threshold, limit, rel_tol=1e-9) and r.kept == (r.n_bytes == 0 or r.perplexity <= limit)
     good = [got[i].kept for i, q in truth.items() if q == 1]
     bad = [got[i].kept for i, q in truth.items() if q == 0]
     assert sum(good) >= 0.97 * len(good) and sum(bad) <= 0.5 * len(bad)
-    assert got[9001].kept and got[9002].kept
-    table = perplexity.train(docs, labels, Scratch(spark, "test")).value
-    sums = np.exp2(table.astype(float)).reshape(-1, perplexity.ALPHABET).sum(axis=1)
-    assert abs(sums - 1).max() < 0.01
-    assert perplexity.judge_perplexity(empty, labels).count() == 0
-    assert perplexity.judge_perplexity(docs, labels.limit(0)).where("kept").count() == docs.count()
+    if shard_bytes > 1 << 20:
+        assert perplexity.judge_perplexity(empty, labels).count() == 0
+        assert perplexity.judge_perplexity(docs, labels.limit(0)).where("kept").count() == docs.count()
 
 
 def test_grams():
-    number, first = perplexity.grams(np.frombuffer(b"abc", np.uint8), np.array([0, 2, 2, 3]))
-    a = perplexity.ALPHABET
-    assert number.tolist() == [1, a + 2, a * a + 2 * a, 0, 3, 3 * a] and first.tolist() == [0, 3, 4, 6]
+    number, first = perplexity.grams(np.frombuffer(b"abc", np.uint8), np.array([0, 2, 2, 3]), 4)
+    a, x, y, z = perplexity.ALPHABET, 98, 99, 100
+    assert number.tolist() == [x, x * a + y, x * a * a + y * a, 0, z, z * a] and first.tolist() == [0, 3, 4, 6]
 
 
 def test_blocks_read_slices_and_nulls():
