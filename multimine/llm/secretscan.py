@@ -1,10 +1,11 @@
 """Secrets in texts: patterns, and a character network over further candidates.
 
-Three patterns give findings that always stay.  Every other long token with
-letters and digits is a candidate; a small convolutional network reads it with
-the text around it.  The network is trained on findings labelled by the
-patterns, calibrated on a held-out half, and its threshold is the highest that
-keeps a given share of the held-out findings.
+Three patterns give findings that always stay.  Every other token of eight
+characters and more with letters and digits is a candidate; a small
+convolutional network reads all of it with the text before and after it, a long
+one in windows that overlap, of which the surest counts.  The network is trained
+on findings labelled by the patterns, calibrated on a held-out half, and its
+threshold is the highest that keeps a given share of the held-out findings.
 """
 
 from __future__ import annotations
@@ -18,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .common import hash_sample
+from .common import Scratch
 
 # Fixed values of the patterns.
 KEYWORDS = (b"password", b"passwd", b"secret", b"token", b"apikey", b"api_key")
@@ -27,10 +28,12 @@ VALUE_CHARS = b"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/
 MIN_VALUE, MIN_ACCESS, MIN_HEX = 8, 16, 32
 KINDS = ("assign", "access", "hex", "model")
 
-#: Bounds of the training sample.
-SAMPLE_DOCS, SAMPLE_BYTES = 1500, 20_000
-MIN_CANDIDATE, MAX_CANDIDATE = 16, 512
-BEFORE, INSIDE = 24, 56
+#: Bounds of the training sample: documents that are looked at, about, and windows of findings and of other words that are taken from them, wherever they lie.
+SAMPLE_DOCS, SAMPLE_WINDOWS = 100_000, 3000
+MIN_CANDIDATE = 8
+#: Characters of a window before, inside and after a candidate, and the step of the windows of a longer one.
+BEFORE, INSIDE, AFTER, STRIDE = 24, 56, 24, 40
+SPAN = BEFORE + INSIDE + AFTER
 WIDTH, FILTERS, CLASSES = 5, 16, 48
 RECALL = 0.98
 
@@ -44,7 +47,8 @@ def _lut(chars: bytes) -> np.ndarray:
 _VALUE = _lut(VALUE_CHARS)
 _UPPER_DIGIT = _lut(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789")
 _HEX = _lut(b"0123456789abcdef")
-_TOKEN = _lut(VALUE_CHARS.replace(b".", b""))
+#: Characters of candidates.
+_TOKEN = _lut(VALUE_CHARS + b"!$%^&*~#?")
 _DIGIT = _lut(b"0123456789")
 _LETTER = _lut(bytes([*range(65, 91), *range(97, 123)]))
 _SEPARATOR = _lut(b":=")
@@ -133,7 +137,7 @@ def base_spans(data: np.ndarray, offs: np.ndarray) -> list[list[tuple[int, int,
 
 
 def candidates(data: np.ndarray, offs: np.ndarray, taken: list[list[tuple[int, int, int]]]) -> np.ndarray:
-    """(start, end) in bytes of long tokens with a letter and a digit that touch no span in ``taken``."""
+    """(start, end) in bytes of tokens with a letter and a digit that touch no span in ``taken``; a row's spans come in order."""
     cut = np.zeros(len(data) + 1, bool)
     cut[offs] = True
     runs = _runs(_TOKEN[data], cut, MIN_CANDIDATE)
@@ -146,12 +150,15 @@ def candidates(data: np.ndarray, offs: np.ndarray, taken: list[list[tuple[int, i
     return runs
 
 
-def windows(data: np.ndarray, offs: np.ndarray, spans: np.ndarray) -> np.ndarray:
-    """Character classes around each span, 0 beyond its row."""
-    row = np.searchsorted(offs, spans[:, 0], "right") - 1
-    at = spans[:, :1] - BEFORE + np.arange(BEFORE + INSIDE)
+def windows(data: np.ndarray, offs: np.ndarray, spans: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Character classes around and inside each span, 0 beyond its row, and the span of each window; spans beyond INSIDE take several."""
+    many = 1 + np.maximum(0, -(-(spans[:, 1] - spans[:, 0] - INSIDE) // STRIDE))
+    owner = np.repeat(np.arange(len(spans)), many)
+    start = spans[owner, 0] + STRIDE * (np.arange(len(owner)) - np.repeat(np.cumsum(many) - many, many))
+    row = np.searchsorted(offs, spans[owner, 0], "right") - 1
+    at = start[:, None] - BEFORE + np.arange(SPAN)
     fine = (at >= offs[row][:, None]) & (at < offs[row + 1][:, None])
-    return np.where(fine, _CLASS[data[np.clip(at, 0, max(0, len(data) - 1))]], 0)
+    return np.where(fine, _CLASS[data[np.clip(at, 0, max(0, len(data) - 1))]], 0), owner
 
 
 class CharNet(NamedTuple):
@@ -187,7 +194,16 @@ def probabilities(net: CharNet, x: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(net.slope * raw_scores(net, x) + net.shift, -30, 30)))
 
 
-def train(x: np.ndarray, y: np.ndarray, rounds: int = 150, recall: float = RECALL) -> CharNet | None:
+def span_probabilities(net: CharNet, data: np.ndarray, offs: np.ndarray, spans: np.ndarray, block: int = 20_000) -> np.ndarray:
+    """The surest window's probability for each span."""
+    out = np.zeros(len(spans))
+    for at in range(0, len(spans), block):
+        x, owner = windows(data, offs, spans[at : at + block])
+        np.maximum.at(out, owner + at, probabilities(net, x))
+    return out
+
+
+def train(x: np.ndarray, y: np.ndarray, rounds: int = 120, recall: float = RECALL) -> CharNet | None:
     """None unless both labels are there, twice each at least."""
     if min((y == 1).sum(), (y == 0).sum()) < 2:
         return None
@@ -195,7 +211,7 @@ def train(x: np.ndarray, y: np.ndarray, rounds: int = 150, recall: float = RECAL
     for label in (0, 1):
         half[np.flatnonzero(y == label)[::2]] = True
     rng = np.random.default_rng(5)
-    p = [rng.normal(0, 0.1, (CLASSES, WIDTH, FILTERS)), np.zeros(FILTERS), rng.normal(0, 0.3, FILTERS), np.zeros(1)]
+    p = [rng.normal(0, 0.1, (CLASSES, WIDTH, FILTERS)).astype(np.float32), np.zeros(FILTERS), rng.normal(0, 0.3, FILTERS), np.zeros(1)]
     m = [[np.zeros_like(q), np.zeros_like(q)] for q in p]
     own, target = x[half], y[half].astype(float)
     balance = np.where(target == 1, 0.5 / target.sum(), 0.5 / (1 - target).sum())
@@ -229,40 +245,60 @@ def train(x: np.ndarray, y: np.ndarray, rounds: int = 150, recall: float = RECAL
     return net._replace(precision=float(truth[p >= net.threshold].mean()))
 
 
+def _examples(batches):
+    """Windows of findings (again without their keyword, in either case, among other surroundings) and of other words: (label, place, window)."""
+    rng = np.random.default_rng(3)
+    for batch in batches:
+        ids = batch.column(0).to_pylist()
+        for row, _, data, offs in K.blocks(batch.column(1)):
+            base = base_spans(data, offs)
+            found = np.array([x[:2] for s in base for x in s], np.int64).reshape(-1, 2)
+            starts, ends, _ = K.find_words(data, offs)
+            free = ~K.covered_ranges(len(data), found)
+            others = np.stack([starts, ends], axis=1)[(ends - starts >= MIN_CANDIDATE) & free[starts]]
+            # a word's place in the sample comes from its document and where it stands there
+            doc = np.searchsorted(offs, others[:, 0], "right") - 1
+            seed = K.mix64(np.array([hash(i) & 0xFFFFFFFFFFFFFFFF for i in ids[row : row + len(offs) - 1]], np.uint64))
+            place_of = lambda spans, d: (K.mix64(seed[d] + (spans[:, 0] - offs[d]).astype(np.uint64)) >> np.uint64(1)).astype(np.int64)
+            place = place_of(others, doc)
+            few = np.argsort(place, kind="stable")[:SAMPLE_WINDOWS]
+            parts = [(0, place[few], *windows(data, offs, others[few]))]
+            if len(found):
+                doc = np.searchsorted(offs, found[:, 0], "right") - 1
+                own = place_of(found, doc)
+                parts.append((1, own, *windows(data, offs, found)))
+                if len(others):
+                    bare = np.stack([np.maximum(found[:, 0], found[:, 1] - 32), found[:, 1]], axis=1)
+                    alone, around = windows(data, offs, bare)[0], windows(data, offs, others[rng.integers(0, len(others), len(bare))])
+                    around = around[0][np.unique(around[1], return_index=True)[1]]
+                    value = np.arange(SPAN) - BEFORE
+                    value = (value >= 0) & (value < (bare[:, 1] - bare[:, 0])[:, None])
+                    alone = np.where(value, alone, around)
+                    raised = np.where(value & (alone >= 2) & (alone < 28) & (rng.random(alone.shape) < 0.4), UPPER_CLASS, alone)
+                    each = np.arange(len(bare))
+                    parts += [(1, own, alone, each), (1, own, raised, each)]
+            for label, at, x, owner in parts:
+                for k in range(0, len(x), 1000):
+                    part = x[k : k + 1000].astype(np.uint8)
+                    yield pa.RecordBatch.from_arrays([pa.array([label] * len(part), pa.int32()), pa.array(at[owner[k : k + 1000]]), pa.array([r.tobytes() for r in part], pa.binary())], names=["label", "place", "x"])
+
+
 def fit_secrets(docs: DataFrame) -> CharNet | None:
-    """Train on a bounded sample: SAMPLE_DOCS texts with a keyword or key, SAMPLE_DOCS others, by a hash of the id, of SAMPLE_BYTES at most.
+    """Train on a bounded sample of windows from about SAMPLE_DOCS documents, both by hashes.
 
     Findings are positive, with their surroundings and again with those of
     other words; all other long words are negative.
     """
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where(F.octet_length("text").between(1, SAMPLE_BYTES))
-    likely = F.col("text").rlike("AKIA[A-Z0-9]{12}|[0-9a-f]{32}|(?i:(?:password|passwd|secret|token|api_?key)[\"']?\\x20*[:=])")
-    many = texts.agg(F.count_if(likely).alias("with"), F.count_if(~likely).alias("without")).first()
-    rows = [r.text for side, n in ((likely, many["with"]), (~likely, many["without"])) for r in hash_sample(texts, ["text"], SAMPLE_DOCS, n, side).select("text").toLocalIterator()]
-    rng = np.random.default_rng(3)
-    xs, ys = [np.zeros((0, BEFORE + INSIDE), np.int64)], [np.zeros(0, np.int64)]
-    for _, _, data, offs in K.blocks(pa.array(rows, pa.large_string())):
-        base = base_spans(data, offs)
-        found = np.array([x[:2] for s in base for x in s], np.int64).reshape(-1, 2)
-        starts, ends, _ = K.find_words(data, offs)
-        free = ~K.covered_ranges(len(data), found)
-        long = (ends - starts >= 10) & free[starts]
-        others = np.stack([starts[long], ends[long]], axis=1)
-        others = others[:: max(1, len(others) // 2000)]
-        for spans, label in ((found, 1), (others, 0)):
-            if len(spans):
-                xs.append(windows(data, offs, spans))
-                ys.append(np.full(len(spans), label))
-        if len(found) and len(others):  # values alone: what stands before and after them comes from other places
-            bare = np.stack([np.maximum(found[:, 0], found[:, 1] - 32), found[:, 1]], axis=1)
-            alone, around = windows(data, offs, bare), windows(data, offs, others[rng.integers(0, len(others), len(bare))])
-            value = np.arange(BEFORE + INSIDE) - BEFORE
-            value = (value >= 0) & (value < (bare[:, 1] - bare[:, 0])[:, None])
-            alone = np.where(value, alone, around)
-            raised = np.where(value & (alone >= 2) & (alone < 28) & (rng.random(alone.shape) < 0.4), UPPER_CLASS, alone)
-            xs += [alone, raised]
-            ys += [np.ones(len(bare), np.int64)] * 2
-    return train(np.concatenate(xs), np.concatenate(ys))
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    total = texts.count()
+    if total > SAMPLE_DOCS:
+        texts = texts.where(F.pmod(F.xxhash64(F.lit("secrets"), "doc_id"), F.lit(1 << 30)) < (SAMPLE_DOCS << 30) // total)
+    scratch = Scratch(docs.sparkSession, "secretscan")
+    examples = scratch.save(texts.mapInArrow(_examples, "label int, place long, x binary"), "examples")
+    rows = [r for label in (1, 0) for r in examples.where(F.col("label") == label).orderBy("place", "x").limit(SAMPLE_WINDOWS).select("label", "x").collect()]
+    scratch.drop("examples")
+    x = np.array([np.frombuffer(r.x, np.uint8) for r in rows], np.int64).reshape(-1, SPAN)
+    return train(x, np.array([r.label for r in rows], np.int64))
 
 
 def _scanner(net: CharNet | None):
@@ -275,7 +311,7 @@ def _scanner(net: CharNet | None):
                 if net is not None and len(data):
                     more = candidates(data, offs, base)
                     if len(more):
-                        sure = more[probabilities(net, windows(data, offs, more)) >= net.threshold]
+                        sure = more[span_probabilities(net, data, offs, more) >= net.threshold]
                         for s, e in sure.tolist():
                             every[int(np.searchsorted(offs, s, "right")) - 1].append((s, e, 3))
                 points = np.concatenate([[0], np.cumsum(_HEAD[data], dtype=np.int64)]) if any(every) else None

@@ -3,6 +3,7 @@
 import hashlib
 import math
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -326,7 +327,52 @@ def test_line_field(docs, texts, empty, spark):
     assert lines.keep_good(docs, None).columns == docs.columns
 
 
-def test_viterbi_against_all_paths():
+def test_field_gradient_against_all_paths():
+    """The likelihood by summing over every path, its gradient by differences."""
+    rng = np.random.default_rng(6)
+    sizes = np.array([1, 3, 5])
+    x, y = rng.integers(0, 2, (3, 5, lines.FEATURES)).astype(float), rng.integers(0, 2, (3, 5))
+    live, weight = np.arange(5) < sizes[:, None], rng.random(3)
+    emit, move = rng.normal(size=(2, lines.FEATURES)), rng.normal(size=(2, 2))
+
+    def likelihood(emit, move):
+        out = 0
+        for i, n in enumerate(sizes):
+            worth = lambda p: sum(x[i, t] @ emit[s] for t, s in enumerate(p)) + sum(move[p[t], p[t + 1]] for t in range(n - 1))  # noqa: B023, E731
+            every = [worth(tuple((m >> t) & 1 for t in range(n))) for m in range(1 << n)]
+            out += weight[i] * (worth(tuple(y[i, :n])) - math.log(sum(map(math.exp, every))))
+        return out
+
+    value, *grads = lines.gradient(emit, move, np.arange(15).reshape(3, 5), x.reshape(15, -1), y, live, weight)
+    assert math.isclose(value, likelihood(emit, move))
+    for which, (q, g) in enumerate(zip((emit, move), grads, strict=True)):
+        for at in np.ndindex(q.shape):
+            ends = []
+            for d in (1e-5, -1e-5):
+                both = [emit.copy(), move.copy()]
+                both[which][at] += d
+                ends.append(likelihood(*both))
+            assert abs((ends[0] - ends[1]) / 2e-5 - g[at]) < 1e-6
+
+
+def test_lines_of_one_text_may_change_marks():
+    good, bad = [np.full(20, 1, np.uint16)] * 30, [np.full(20, 1 | 1 << 3, np.uint16)] * 30
+    field = lines.train(good, bad)
+    marks = np.concatenate([good[0], bad[0], good[0][:5]])
+    state = lines.decode(field, (lines._ALL_MARKS @ field.emit.T)[marks], np.array([0, len(marks)]))
+    assert state.tolist() == [1] * 20 + [0] * 20 + [1] * 5 and abs(field.move[0, 1]) + abs(field.move[1, 0]) > 0.1
+
+
+def test_a_page_of_blank_lines(spark):
+    text = "\n" * 2_000_000 + "one line of words\n" * 20
+    began = time.perf_counter()
+    r = lines.judge_lines(spark.createDataFrame([(1, text)], "doc_id long, text string"), lines.train([np.full(9, 1, np.uint16)], [np.full(9, 3, np.uint16)])).first()
+    assert (r.n_words, r.n_dup_lines) == (80, 19) and time.perf_counter() - began < 60
+
+
+@pytest.mark.parametrize("piece", [512, 2, 3])
+def test_viterbi_against_all_paths(monkeypatch, piece):
+    monkeypatch.setattr(lines, "PIECE_LINES", piece)
     rng = np.random.default_rng(5)
     field = lines.LineField(np.zeros((2, lines.FEATURES)), rng.normal(size=(2, 2)), 0.5)
     first = np.array([0, 1, 5, 5, 11])
@@ -351,7 +397,35 @@ def test_secrets(docs, texts, empty, spark):
         told = ",".join(f"{secretscan.KINDS[k]}:{a}:{b}" for a, k, b in sorted(spans))
         r = got[i]
         assert (r.n_assign, r.n_access, r.n_hex) == tuple(sum(s[1] == k for s in spans) for k in range(3))
-        assert r.base_sha256 == hashlib.sha256(told.encode()).hexdigest() and set(told.split(",")) <= set(r.spans.split(","))
+        assert r.base_sha256 == hashlib.sha256(told.encode()).hexdigest() and set(filter(None, told.split(","))) <= set(r.spans.split(","))
+    # the network by plain loops over each candidate's windows
+    own = 0
+    for i, t in [*texts, *more]:
+        raw = (t or "").encode()
+        taken = [False] * len(raw)
+        for told in filter(None, got[i].spans.split(",")):
+            kind, a, b = told.split(":")
+            if kind != "model":
+                for p in range(len((t[: int(a)]).encode()), len((t[: int(b)]).encode())):
+                    taken[p] = True
+        want = []
+        for m in re.finditer(rb"[A-Za-z0-9+/_.=\-!@$%^&*~#?]{8,}", raw):
+            if any(taken[m.start() : m.end()]) or not re.search(rb"[0-9]", m[0]) or not re.search(rb"[A-Za-z]", m[0]):
+                continue
+            best, at = 0, m.start()
+            while True:
+                x = [secretscan._CLASS[raw[p]] if 0 <= p < len(raw) else 0 for p in range(at - secretscan.BEFORE, at - secretscan.BEFORE + secretscan.SPAN)]
+                top = [max(sum(net.filters[x[p + k], k, f] for k in range(secretscan.WIDTH)) for p in range(len(x) - secretscan.WIDTH + 1)) for f in range(secretscan.FILTERS)]
+                score = sum(max(v + b, 0) * w for v, b, w in zip(top, net.bias, net.weights, strict=True)) + net.offset
+                best = max(best, 1 / (1 + math.exp(-min(30, max(-30, net.slope * score + net.shift)))))
+                if at + secretscan.INSIDE >= m.end():
+                    break
+                at += secretscan.STRIDE
+            if best >= net.threshold:
+                want.append(f"model:{len(raw[: m.start()].decode())}:{len(raw[: m.end()].decode())}")
+        own += len(want)
+        assert [x for x in got[i].spans.split(",") if x.startswith("model")] == want
+    assert own
     assert secretscan.find_secrets(empty, net).count() == 0 and secretscan.find_secrets(empty, None).count() == 0
     assert secretscan.redact("a secret", "assign:2:8") == "a ******"
 
