@@ -34,7 +34,7 @@ from .trie import NgramTrie, dequantise
 #: Hashes that stand for the start and the end of a text.
 START, END = np.uint64(0x0123456789ABCDEF), np.uint64(0xFEDCBA9876543210)
 #: Occurrences that the order below counts as, for pairs and for triples.
-PAIR_PRIOR, TRIPLE_PRIOR = 40.0, 3.0
+PAIR_PRIOR, TRIPLE_PRIOR = 400.0, 3.0
 #: Bytes of text whose n-grams one shard holds, about.
 SHARD_BYTES = 12 << 20
 #: A word with more than this share of a shard's tokens is split by the word that follows.
@@ -289,9 +289,7 @@ def score_texts(docs: DataFrame, modulus: int = 7, held_out: int = 2, batch_byte
     sums = words.where("batch = -1").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).first()
     tokens, kinds = int(sums.n or 0), int(sums.v or 0)
     words = words.where("batch >= 0").select("batch", "shard", "kind", "x", "y", "z")
-    scratch.release()
     asked = held.groupBy("batch").cogroup(words.groupBy("batch")).applyInArrow(_ask_grams(shards, modulus, held_out, tokens), _GRAMS)
     grams = scratch.save(asked.groupBy("shard").applyInArrow(_answer_grams, _ANSWERS), "grams").select("batch", "shard", "kind", "x", "y", "z")
     del asked
-    scratch.release()
     return held.groupBy("batch").cogroup(words.union(grams).groupBy("batch")).applyInArrow(_scorer(shards, modulus, held_out, tokens, kinds), _SCORES)

@@ -409,7 +409,7 @@ def test_secrets(docs, texts, empty, spark):
                 for p in range(len((t[: int(a)]).encode()), len((t[: int(b)]).encode())):
                     taken[p] = True
         want = []
-        for m in re.finditer(rb"[A-Za-z0-9+/_.=\-!@$%^&*~#?]{8,}", raw):
+        for m in re.finditer(rb"[A-Za-z0-9+/_.=\-!$%^&*~#?]{8,}", raw):
             if any(taken[m.start() : m.end()]) or not re.search(rb"[0-9]", m[0]) or not re.search(rb"[A-Za-z]", m[0]):
                 continue
             best, at = 0, m.start()
