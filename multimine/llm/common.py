@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import atexit
-import gc
 import re
 import shutil
 import tempfile
@@ -40,6 +39,10 @@ def shared_dir(spark: SparkSession) -> str:
     return at.rstrip("/")
 
 
+#: Spark's setting, of the session, by which the shuffle files of a finished query are deleted.
+_CLEAN_UP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 class Scratch:
     """Written tables of one operator call; each cuts the lineage, so a lost executor costs one step at most."""
 
@@ -48,15 +51,16 @@ class Scratch:
         self.path = f"{shared_dir(spark)}/{what}-{uuid.uuid4().hex}"
 
     def save(self, df: DataFrame, name: str) -> DataFrame:
+        """``df``, written and read again.  Nothing needs its shuffle files then, so Spark deletes them as the write ends."""
         at = f"{self.path}/{name}"
-        df.write.mode("overwrite").parquet(at)
+        before = self.spark.conf.get(_CLEAN_UP, None)
+        self.spark.conf.set(_CLEAN_UP, "true")
+        try:
+            df.write.mode("overwrite").parquet(at)
+        finally:
+            self.spark.conf.unset(_CLEAN_UP) if before is None else self.spark.conf.set(_CLEAN_UP, before)
         return self.spark.read.schema(df.schema).parquet(at)
 
-    def release(self) -> None:
-        """Let Spark delete the shuffle files of steps that are written: it does so when the driver collects its garbage."""
-        gc.collect()
-        self.spark._jvm.System.gc()
-
     def drop(self, name: str) -> None:
         """Delete a saved table that nothing will read again."""
         at = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{name}")
