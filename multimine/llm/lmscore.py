@@ -36,7 +36,7 @@ START, END = np.uint64(0x0123456789ABCDEF), np.uint64(0xFEDCBA9876543210)
 #: Occurrences that the order below counts as, for pairs and for triples.
 PAIR_PRIOR, TRIPLE_PRIOR = 400.0, 3.0
 #: Bytes of text whose n-grams one shard holds, about.
-SHARD_BYTES = 12 << 20
+SHARD_BYTES = 7 << 20
 #: A word with more than this share of a shard's tokens is split by the word that follows.
 SPLIT_SHARE = 0.25
 
