@@ -12,6 +12,7 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
 
@@ -148,6 +149,15 @@ def window_hashes(words: np.ndarray, length: int) -> np.ndarray:
     return mix64(have + _M(length))
 
 
+def distinct(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct values in order and each value's place among them, by hashing: only the distinct ones are sorted."""
+    codes, names = pd.factorize(x)
+    order = np.argsort(names)
+    rank = np.empty(len(names), np.int64)
+    rank[order] = np.arange(len(names))
+    return names[order], rank[codes]
+
+
 def cuts_of(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """The distinct values of sorted ``keys`` and where each begins, with the end last; work in proportion to the keys."""
     if not len(keys):

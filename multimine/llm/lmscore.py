@@ -23,6 +23,7 @@ import tempfile
 import zlib
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -64,7 +65,7 @@ class Tokens:
         inner = np.ones(len(token), bool)
         inner[last] = False
         token[inner] = words
-        self.distinct, place = np.unique(np.append(token, START), return_inverse=True)
+        self.distinct, place = K.distinct(np.append(token, START))
         self.place, self.start = place[:-1], int(place[-1])
         self.training = np.array([is_training(i, modulus, held_out) for i in self.ids], bool)
         self.train = self.training[self.row]
@@ -80,11 +81,11 @@ class Tokens:
         context = np.concatenate([[self.start], self.place[:-1]]).astype(np.int64)
         context[self.heads] = self.start
         self.context = context
-        self.pairs, self.pair = np.unique(context << 32 | self.place, return_inverse=True)
+        self.pair, self.pairs = pd.factorize(context << 32 | self.place)
         second = np.ones(len(self.place), bool)
         second[self.heads] = False
         at = np.flatnonzero(second)
-        self.triples, inverse = np.unique(self.pair[at - 1].astype(np.int64) << 32 | self.place[at], return_inverse=True)
+        inverse, self.triples = pd.factorize(self.pair[at - 1].astype(np.int64) << 32 | self.place[at])
         self.triple = np.full(len(self.place), -1, np.int64)
         self.triple[at] = inverse
 
@@ -151,7 +152,7 @@ def _number_words(shards: int):
     def answer(asked: pa.Table) -> pa.Table:
         shard = asked["shard"][0].as_py()
         lists = [unpack_sorted(b) for b in asked["words"].to_pylist()]
-        words, place = np.unique(np.concatenate(lists), return_inverse=True)
+        words, place = K.distinct(np.concatenate(lists))
         counts = np.bincount(place, np.concatenate([unpack_ints(b, np.uint32) for b in asked["counts"].to_pylist()]), len(words)).astype(np.int64)
         ids = np.empty(len(words), np.int64)
         ids[np.lexsort((words, -counts))] = np.arange(len(words)) * shards + shard
@@ -201,8 +202,8 @@ def _ask_grams(shards: int, modulus: int, held_out: int, tokens: int):
 
 def _merged(parents: np.ndarray, symbols: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Distinct (parent, symbol) with their counts added up, by parent and symbol, and each row's place."""
-    names, symbol = np.unique(symbols, return_inverse=True)
-    keys, place = np.unique(parents.astype(np.int64) * max(1, len(names)) + symbol, return_inverse=True)
+    names, symbol = K.distinct(symbols)
+    keys, place = K.distinct(parents.astype(np.int64) * max(1, len(names)) + symbol)
     return keys // max(1, len(names)), names[keys % max(1, len(names))] if len(names) else names, np.bincount(place, counts, len(keys)).astype(np.int64), place
 
 
