@@ -49,6 +49,7 @@ class Scratch:
     def __init__(self, spark: SparkSession, what: str):
         self.spark = spark
         self.path = f"{shared_dir(spark)}/{what}-{uuid.uuid4().hex}"
+        self.saved: list[str] = []
 
     def save(self, df: DataFrame, name: str) -> DataFrame:
         """``df``, written and read again.  Nothing needs its shuffle files then, so Spark deletes them as the write ends."""
@@ -59,12 +60,19 @@ class Scratch:
             df.write.mode("overwrite").parquet(at)
         finally:
             self.spark.conf.unset(_CLEAN_UP) if before is None else self.spark.conf.set(_CLEAN_UP, before)
+        self.saved.append(name)
         return self.spark.read.schema(df.schema).parquet(at)
 
+    def keep_only(self, *names: str) -> None:
+        """Delete the saved tables but these."""
+        for name in [x for x in self.saved if x not in names]:
+            self.drop(name)
+
     def drop(self, name: str) -> None:
         """Delete a saved table that nothing will read again."""
         at = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{name}")
         at.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(at, True)
+        self.saved.remove(name)
 
 
 def text_bytes(docs: DataFrame, column: str = "text") -> int:
