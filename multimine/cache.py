@@ -10,7 +10,10 @@ they are Parquet under the shared folder, laid out by dataset.
 
 from __future__ import annotations
 
+import atexit
 import json
+import re
+import shutil
 import tempfile
 import uuid
 from decimal import Decimal
@@ -20,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .operators.algebra import restrict
-from .operators.answer import column_holds, pivot_counts
+from .operators.answer import column_holds, needed_patterns, pivot_counts
 from .plans.grid import Conjunct, ThresholdGrid, cell_within, merge, reduce_columns
 from .plans.planner import Cells, MineFrequent, Step
 from .plans.predicate import least_count
@@ -30,10 +33,27 @@ STORE = "dataset string, itemset array<int>, cnt long"
 MEMORY_ROWS = 500_000
 
 
+_own: list[str] = []
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """spark.checkpoint.dir; where it is unset, a folder of a session on this machine alone, deleted when it ends."""
+    if at := spark.conf.get("spark.checkpoint.dir", None):
+        return at
+    if not re.match(r"local($|\[)", spark.sparkContext.master):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+    if not _own:
+        _own.append(tempfile.mkdtemp(prefix="multimine-cache-"))
+        atexit.register(shutil.rmtree, _own[0], True)
+    return _own[0]
+
+
 class PatternCache:
-    def __init__(self, spark: SparkSession, sizes: dict[str, int], memory_rows: int = MEMORY_ROWS, single_row_only: bool = False, path: str | None = None):
-        self.spark, self.sizes, self.memory_rows, self.single_row_only = spark, dict(sizes), memory_rows, single_row_only
-        base = path or spark.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
+    def __init__(self, spark: SparkSession, sizes: dict[str, int], memory_rows: int = MEMORY_ROWS, single_row_only: bool = False, path: str | None = None, keep_negative: bool = False):
+        """single_row_only: the summary knows whole datasets only, no restricted steps; keep_negative: counts of rejected candidates stay as well, so that a lower threshold doesn't count them again."""
+        self.spark, self.sizes, self.memory_rows, self.single_row_only, self.keep_negative = spark, dict(sizes), memory_rows, single_row_only, keep_negative
+        self.rejected: dict[str, dict[tuple[int, ...], int]] = {}
+        base = path or shared_folder(spark)
         self.path = f"{base.rstrip('/')}/patterns-{uuid.uuid4().hex}"
         self.counts: dict[str, dict[tuple[int, ...], int]] = {}
         self.files: dict[str, list[str]] = {}
@@ -47,7 +67,14 @@ class PatternCache:
         """Store (itemset, cnt) rows of a dataset; a stored itemset must have the same count. Returns the rows added."""
         held = self.counts.setdefault(dataset, {})
         self.frames.pop(dataset, None)
-        first = patterns.select("itemset", "cnt").limit(self.memory_rows + 1).toArrow()
+        patterns = patterns.select("itemset", "cnt").persist()  # a lazy engine mines once, whether its rows stay here or are written
+        try:
+            return self._add(dataset, patterns, held)
+        finally:
+            patterns.unpersist()
+
+    def _add(self, dataset: str, patterns: DataFrame, held: dict[tuple[int, ...], int]) -> int:
+        first = patterns.limit(self.memory_rows + 1).toArrow()
         if sum(map(len, self.counts.values())) + first.num_rows <= self.memory_rows:
             for s, c in zip(first["itemset"].to_pylist(), first["cnt"].to_pylist(), strict=True):
                 if held.setdefault(tuple(s), c) != c:
@@ -56,7 +83,15 @@ class PatternCache:
         at = f"{self.path}/dataset={dataset}/batch={uuid.uuid4().hex}"
         patterns.select("itemset", "cnt").sortWithinPartitions(F.desc("cnt")).write.parquet(at)
         self.files.setdefault(dataset, []).append(at)
-        return self.spark.read.parquet(at).count()
+        return patterns.count()
+
+    def known(self, dataset: str) -> dict[tuple[int, ...], int] | None:
+        """Counts of the dataset's sets that needn't be taken again, frequent or rejected; None unless rejected ones are kept."""
+        if not self.keep_negative:
+            return None
+        out = self.rejected.setdefault(dataset, {})
+        out.update(self.counts.get(dataset, {}))
+        return out
 
     def get(self, dataset: str, alpha: Decimal, covered_by: Conjunct | None = None) -> DataFrame:
         """(itemset, cnt) with support ``alpha``; refused if no summary column vouches for it and none is named."""
@@ -103,6 +138,7 @@ class PatternCache:
     def invalidate(self, dataset: str) -> None:
         """Forget a dataset whose data has changed."""
         self.counts.pop(dataset, None)
+        self.rejected.pop(dataset, None)
         self.files.pop(dataset, None)
         self.frames.pop(dataset, None)
         self.versions[dataset] = self.versions.get(dataset, 0) + 1
@@ -110,10 +146,14 @@ class PatternCache:
 
     def evict(self, budget_rows: int) -> None:
         """Raise thresholds until at most ``budget_rows`` counts are left; off unless called."""
-        while (sizes := {d: len(x) for d, x in self.counts.items()}) and sum(sizes.values()) > budget_rows:
+        while (sizes := {d: n for d in {*self.counts, *self.files} if (n := self.stored(d))}) and sum(sizes.values()) > budget_rows:
             d = max(sizes, key=sizes.get)
-            low = sorted(self.counts[d].values())[len(self.counts[d]) // 2]
-            self.remove(d, Decimal(low + 1) / self.sizes[d])
+            middle = self.rows([d]).select(F.percentile_approx("cnt", 0.5).alias("m")).first().m if self.files.get(d) else sorted(self.counts[d].values())[len(self.counts[d]) // 2]
+            self.remove(d, Decimal(middle + 1) / self.sizes[d])
+
+    def stored(self, dataset: str) -> int:
+        """Counts that are held for a dataset, in memory and in files."""
+        return self.rows([dataset]).count() if self.files.get(dataset) else len(self.counts.get(dataset, {}))
 
     # -- reading
 
@@ -132,6 +172,19 @@ class PatternCache:
             out = frame if out is None else out.union(frame)
         return out if out is not None else self.spark.createDataFrame([], STORE)
 
+    def needed(self, grid: ThresholdGrid, datasets) -> DataFrame:
+        """The patterns that meet some column of the grid, a column cnt_<dataset> for each dataset.
+
+        While all counts are in memory the driver picks them and no job runs;
+        else the stored rows are pivoted, in one shuffle.
+        """
+        if any(self.files.get(d) for d in datasets):
+            return needed_patterns(self.rows(datasets), ThresholdGrid(tuple(datasets), grid.columns), self.sizes)
+        sets = self.matching(grid.columns) if grid.columns else []
+        columns = {f"cnt_{d}": pa.array([held.get(s) for s in sets], pa.int64()) for d in datasets for held in [self.counts.get(d, {})]}
+        schema = ", ".join(["itemset array<int>", *(f"{c} long" for c in columns)])
+        return self.spark.createDataFrame(pa.table({"itemset": pa.array(sets, pa.list_(pa.int32())), **columns}), schema) if sets else self.spark.createDataFrame([], schema)
+
     def matching(self, within: tuple[Conjunct, ...]) -> list[tuple[int, ...]] | DataFrame:
         """The patterns that meet one of the conjuncts: a list while all is in memory, else a DataFrame."""
         names = sorted({d for c in within for d, _ in c.cells})
@@ -151,8 +204,28 @@ class PatternCache:
     # -- persistence
 
     def save_summary(self) -> str:
-        """The summary as JSON, with the versions of the datasets."""
-        return json.dumps({"grid": json.loads(self.summary.to_json()), "versions": self.versions})
+        """The summary as JSON, with the versions and sizes of the datasets."""
+        return json.dumps({"grid": json.loads(self.summary.to_json()), "versions": self.versions, "sizes": self.sizes})
+
+    def save(self, path: str) -> None:
+        """Counts by dataset, then the summary: what it says is stored by the time it is written."""
+        for d in {*self.counts, *self.files}:
+            self.rows([d]).select("itemset", "cnt").write.mode("overwrite").parquet(f"{path}/counts/dataset={d}")
+        self.spark.createDataFrame([(self.save_summary(),)], "summary string").coalesce(1).write.mode("overwrite").text(f"{path}/summary")
+
+    @classmethod
+    def load(cls, spark: SparkSession, path: str, versions: dict[str, int] | None = None, **options) -> PatternCache:
+        """A saved cache, opened again; datasets whose version isn't the one in ``versions`` are forgotten."""
+        said = json.loads(spark.read.text(f"{path}/summary", wholetext=True).first()[0])
+        out = cls(spark, said["sizes"], **options)
+        out.summary, out.versions = ThresholdGrid.from_json(json.dumps(said["grid"])), dict(said["versions"])
+        for d in sorted({r for c in out.summary.columns for r, _ in c.cells}):
+            out.add(d, spark.read.parquet(f"{path}/counts/dataset={d}"))
+        for d, v in (versions or {}).items():
+            if out.versions.get(d, 0) != v:
+                out.invalidate(d)
+                out.versions[d] = v
+        return out
 
 
 def derive_by_selection(table: DataFrame, column: Conjunct, sizes: dict[str, int]) -> DataFrame:

@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 import threading
+from bisect import bisect_left
 from collections import deque
-from collections.abc import Iterable
+from collections.abc import Callable, Iterable
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 from decimal import Decimal
@@ -17,12 +18,12 @@ from pyspark.sql import functions as F
 
 from .cache import PatternCache
 from .operators import mining
-from .operators.answer import needed_patterns, select_answer
+from .operators.answer import select_answer
 from .operators.encode import Collection
 from .operators.view import frequency_view
 from .plans.frontend import MiningQuery, mine_sql
 from .plans.grid import merge_all
-from .plans.planner import MineFrequent, Step, plan_frequent_only, plan_two_phase, support_cost
+from .plans.planner import MineFrequent, Step, cost_by_support, cost_calibrated, plan_frequent_only, plan_two_phase, support_cost
 from .plans.predicate import NotAdmissible, datasets_of, least_count
 from .plans.share import order_greedily
 
@@ -62,21 +63,24 @@ class Engine:
 
     def __init__(self, collection: Collection, engine: str = "levelwise", parallel: bool = True):
         self.collection, self.engine, self.parallel = collection, engine, parallel
+        self.domain = mining.SEQUENCES if collection.ordered else mining.ITEMSETS
         self.lock = threading.Lock()
 
     def run_step(self, step: Step, cache: PatternCache) -> int:
         ref = self.collection[step.dataset]
         if isinstance(step, MineFrequent):
-            found = mining.mine_frequent(ref, step.alpha, step.max_len, self.engine)
+            found = self.domain.frequent(ref, step.alpha, step.max_len, self.engine, cache.known(step.dataset))
         else:
             within = cache.matching(step.within)
+            if isinstance(within, list) and self.domain is not mining.ITEMSETS:
+                within = self.collection.spark.createDataFrame([(list(s),) for s in within], "itemset array<int>")
             if isinstance(within, list):
                 if step.max_len is not None:
                     within = [s for s in within if len(s) <= step.max_len]
                 least = max(1, least_count(step.alpha, ref.n))
                 found = mining.to_frame(self.collection.spark, mining.within_sets(ref, least, within) if ref.n else [])
             else:
-                found = mining.mine_within(ref, step.alpha, within, step.max_len)
+                found = self.domain.within(ref, step.alpha, within, step.max_len)
         with self.lock:
             n = cache.record(step, found)
             mining.COUNTERS.itemsets += n
@@ -102,14 +106,21 @@ class Engine:
 class MiningSession:
     """Datasets, a cache and a policy; queries go through ``submit`` and ``run``, or straight through ``answer``."""
 
-    def __init__(self, collection: Collection, policy: CachePolicy = CachePolicy(), engine: str = "levelwise", max_len: int | None = None):
-        self.collection, self.policy, self.max_len = collection, policy, max_len
+    def __init__(self, collection: Collection, policy: CachePolicy = CachePolicy(), engine: str = "levelwise", max_len: int | None = None, cost: Callable = cost_by_support):
+        """cost: what planning minimises; ``calibrated`` gives one from the datasets' own item counts."""
+        self.collection, self.policy, self.max_len, self.cost = collection, policy, max_len, cost
         self.engine = Engine(collection, engine)
         self.queue = QueryQueue()
         self.base = self._new_cache()
         for d, alpha in policy.precompute:
             self.engine.run_step(MineFrequent(d, Decimal(str(alpha)), max_len), self.base)
 
+    def calibrated(self) -> Callable:
+        """Plan by the number of items that are frequent at a threshold, from the datasets' histograms, each of them sorted once."""
+        sorted_counts = {d: sorted(mining.item_counts(r).values()) for d, r in self.collection.refs.items()}
+        self.cost = cost_calibrated(lambda d, t: len(sorted_counts[d]) - bisect_left(sorted_counts[d], max(1, least_count(t, self.collection.sizes[d]))))
+        return self.cost
+
     def _new_cache(self) -> PatternCache:
         return PatternCache(self.collection.spark, self.collection.sizes)
 
@@ -147,7 +158,7 @@ class MiningSession:
             for g in grids:
                 cache = shared or self._batch_cache()
                 known = cache.precolor(g)
-                plan = plan_two_phase(g, known) if method == "SQ" else plan_frequent_only(g, known)
+                plan = plan_two_phase(g, known, self.cost) if method == "SQ" else plan_frequent_only(g, known)
                 self._run(plan, cache, out, len(known), len(g.cells()))
                 caches.append(cache)
         elif method == "LQ":
@@ -157,7 +168,7 @@ class MiningSession:
                 known = cache.precolor(g)
                 out.precolored += len(known)
                 out.cells += len(g.cells())
-                plans.append(plan_two_phase(g, known))
+                plans.append(plan_two_phase(g, known, self.cost))
             schedule = order_greedily(plans)
             out.dropped = schedule.saved
             for kept in schedule.kept:
@@ -170,16 +181,15 @@ class MiningSession:
             cache = self._batch_cache()
             whole = merge_all(grids)
             known = cache.precolor(whole)
-            self._run(plan_two_phase(whole, known), cache, out, len(known), len(whole.cells()))
+            self._run(plan_two_phase(whole, known, self.cost), cache, out, len(known), len(whole.cells()))
             caches = [cache] * len(queries)
         else:
             raise ValueError(f"unknown method {method}")
         for q, g, cache in zip(queries, grids, caches, strict=True):
-            table = needed_patterns(cache.rows(q.datasets), g, self.collection.sizes)
-            answer = select_answer(table, q, self.collection.sizes)
+            answer = select_answer(cache.needed(g, q.datasets), q, self.collection.sizes)
             out.answers.append(answer)
         if materialise and out.answers:
-            # one job for the whole batch: queries that read the same stored rows share the shuffle that pivots them
+            # one job for the whole batch
             rows = [a.select(F.lit(i).alias("query_id"), "itemset", F.to_json(F.struct(*(c for c in a.columns if c != "itemset"))).alias("counts")) for i, a in enumerate(out.answers)]
             reduce(DataFrame.union, rows).write.format("noop").mode("overwrite").save()
         out.seconds = perf_counter() - began
@@ -215,7 +225,7 @@ class MiningSession:
     def complete(self, answer: DataFrame, q: MiningQuery) -> DataFrame:
         members = answer.select("itemset").persist()
         for d in q.datasets:
-            counts = mining.mine_within(self.collection[d], Decimal(0), members, q.max_len).select("itemset", F.col("cnt").alias("now"))
+            counts = self.engine.domain.within(self.collection[d], Decimal(0), members, q.max_len).select("itemset", F.col("cnt").alias("now"))
             answer = answer.join(counts, "itemset", "left").withColumn(f"cnt_{d}", F.coalesce(f"cnt_{d}", "now", F.lit(0))).drop("now")
         return answer
 

@@ -11,6 +11,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -82,10 +83,11 @@ def decode(patterns: DataFrame, dictionary: DataFrame, column: str = "itemset")
     return out.withColumnRenamed("__key", column)
 
 
-def decode_local(column: Column, items: list[str]) -> Column:
+def decode_local(column: Column, items: list[str], ordered: bool = False) -> Column:
     """The same, with the dictionary as a literal; for small dictionaries."""
     names = F.array(*map(F.lit, items))
-    return F.array_join(F.array_sort(F.transform(column, lambda i: F.element_at(names, i + 1))), "|")
+    named = F.transform(column, lambda i: F.element_at(names, i + 1))
+    return F.array_join(named if ordered else F.array_sort(named), "|")
 
 
 def to_blocks(baskets: DataFrame, rows: int = BLOCK_ROWS) -> DataFrame:
@@ -95,9 +97,8 @@ def to_blocks(baskets: DataFrame, rows: int = BLOCK_ROWS) -> DataFrame:
         flat, sizes = np.concatenate(lists), np.concatenate(offsets)
         row = np.repeat(np.arange(len(sizes)), sizes)
         items, place = np.unique(flat, return_inverse=True)
-        marks = np.zeros((len(items), -(-len(sizes) // 64) * 64), bool)
-        marks[place, row] = True
-        bits = np.packbits(marks, axis=1, bitorder="little")
+        bits = np.zeros((len(items), -(-len(sizes) // 64) * 8), np.uint8)
+        np.bitwise_or.at(bits, (place, row >> 3), (1 << (row & 7)).astype(np.uint8))
         return pa.RecordBatch.from_arrays([pa.array([len(sizes)], pa.int32()), pa.array([items.astype("<i4").tobytes()], pa.binary()), pa.array([bits.tobytes()], pa.binary())], names=["n", "items", "bits"])
 
     def run(batches):
@@ -135,19 +136,40 @@ class DatasetRef:
     histogram: dict[int, int] = field(default_factory=dict)
 
 
-class Collection:
-    """Datasets over one item dictionary, encoded once and kept."""
+def _numbered(items: list[str], ordered: bool):
+    """Names of baskets as ids, sorted unless they are in sequence, by a dictionary of at most MAX_DRIVER_ITEMS names that goes with the task."""
+    def run(batches):
+        names = pa.array(items, pa.string())
+        for b in batches:
+            lists = b.column(2)
+            sizes = np.diff(lists.offsets.to_numpy())
+            ids = pa.compute.index_in(lists.flatten().cast(pa.string()), value_set=names).to_numpy(zero_copy_only=False)
+            order = np.arange(len(ids)) if ordered else np.lexsort((ids, np.repeat(np.arange(len(sizes)), sizes)))
+            offsets = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.ListArray.from_arrays(pa.array(offsets), pa.array(ids[order].astype(np.int32)))], names=["dataset", "tid", "items"])
 
-    def __init__(self, rows: DataFrame, datasets: list[str] | None = None):
-        self.spark = rows.sparkSession
-        rows = rows.where("item is not null").persist()
-        self.dictionary = build_dictionary(rows).persist()
+    return run
+
+
+class Collection:
+    """Datasets over one item dictionary, encoded once and kept: the rows are shuffled once, by transaction, and may repeat."""
+
+    def __init__(self, rows: DataFrame, datasets: list[str] | None = None, order: str | None = None):
+        """order: a column that puts a transaction's items in sequence; items may repeat then, and patterns are sequences."""
+        self.spark, self.ordered = rows.sparkSession, order is not None
+        items = F.transform(F.sort_array(F.collect_list(F.struct(F.col(order).alias("at"), "item"))), lambda x: x["item"]) if order else F.collect_set("item")
+        named = rows.where("item is not null").groupBy("dataset", "tid").agg(items.alias("items")).persist()
+        self.dictionary = build_dictionary(named.select("dataset", "tid", F.explode("items").alias("item"))).persist()
         names = self.dictionary.orderBy("id").select("item").limit(MAX_DRIVER_ITEMS + 1).collect()
         self.items = [r.item for r in names] if len(names) <= MAX_DRIVER_ITEMS else None
-        side = F.broadcast(self.dictionary) if self.items is not None and len(self.items) <= 50_000 else self.dictionary
-        self.baskets = encode(rows, side).persist()
+        if self.items is not None:
+            self.baskets = named.mapInArrow(_numbered(self.items, self.ordered), f"dataset string, tid {rows.schema['tid'].dataType.simpleString()}, items array<int>").persist()
+        elif self.ordered:
+            raise ValueError(f"sequences over more than {MAX_DRIVER_ITEMS} items")
+        else:
+            self.baskets = encode(named.select("dataset", "tid", F.explode("items").alias("item")), self.dictionary).persist()
         sizes = {r.dataset: r.n for r in self.baskets.groupBy("dataset").agg(F.count("*").alias("n")).collect()}
-        rows.unpersist()
+        named.unpersist()
         self.refs: dict[str, DatasetRef] = {}
         for d in datasets or sorted(sizes):
             own = self.baskets.where(F.col("dataset") == d).select("tid", "items")
@@ -166,7 +188,7 @@ class Collection:
     def decoded(self, patterns: DataFrame) -> DataFrame:
         """``patterns`` with the itemset as a sorted 'a|b' key."""
         if self.items is not None and len(self.items) <= 1500:
-            return patterns.withColumn("itemset", decode_local(F.col("itemset"), self.items))
+            return patterns.withColumn("itemset", decode_local(F.col("itemset"), self.items, self.ordered))
         return decode(patterns, self.dictionary)
 
     def close(self) -> None:

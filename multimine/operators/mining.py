@@ -9,6 +9,7 @@ native engine takes over, which joins instead.
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import dataclass
 from decimal import Decimal
 from itertools import combinations
 
@@ -153,32 +154,59 @@ def next_candidates(frequent: np.ndarray) -> np.ndarray:
     return made[fine]
 
 
-def _fits(candidates: np.ndarray) -> bool:
-    return candidates.nbytes <= MAX_BROADCAST_BYTES
+def fan_out(frequent: np.ndarray) -> int:
+    """How many sets ``next_candidates`` would join, before any is made: pairs of rows that agree in all but the last item."""
+    m, k = frequent.shape if frequent.size else (0, 1)
+    if m < 2:
+        return 0
+    if k == 1:
+        return m * (m - 1) // 2
+    _, sizes = np.unique(np.ascontiguousarray(frequent[:, :-1].astype(">u4")).view(f"S{4 * (k - 1)}").ravel(), return_counts=True)
+    return int((sizes.astype(np.int64) * (sizes - 1) // 2).sum())
+
+
+def _fits(frequent: np.ndarray) -> bool:
+    """Do the candidates made of ``frequent`` stay within what may be broadcast?"""
+    return fan_out(frequent) * 4 * (frequent.shape[1] + 1) <= MAX_BROADCAST_BYTES
+
 
+def levelwise(ref: DatasetRef, least: int, max_len: int | None = None, known: dict[tuple[int, ...], int] | None = None) -> Levels | None:
+    """Levels of sets with ``least`` counts; None once a level's candidates are too many to broadcast.
 
-def levelwise(ref: DatasetRef, least: int, max_len: int | None = None) -> Levels | None:
-    """Levels of sets with ``least`` counts; None once a level's candidates are too many to broadcast."""
+    known: counts of sets found before, frequent or rejected: these aren't
+    counted again, and what is counted now is added to them.
+    """
     singles = [(i, c) for i, c in item_counts(ref).items() if c >= least]
     sets, counts = np.array([[i] for i, _ in singles], np.int32).reshape(-1, 1), np.array([c for _, c in singles], np.int64)
     out = [(sets, counts)]
     while len(sets) > 1 and (max_len is None or len(out) < max_len):
+        if not _fits(sets):
+            return None
         made = next_candidates(sets)
         if not len(made):
             break
-        if not _fits(made):
-            return None
-        found = count_candidates(ref, [made])[0]
+        found = count_candidates(ref, [made])[0] if known is None else _count_unknown(ref, made, known)
         keep = found >= least
         sets, counts = made[keep], found[keep]
         out.append((sets, counts))
     return out
 
 
-def two_scan(ref: DatasetRef, alpha: Decimal, least: int, max_len: int | None = None) -> Levels:
+def _count_unknown(ref: DatasetRef, made: np.ndarray, known: dict[tuple[int, ...], int]) -> np.ndarray:
+    rows = list(map(tuple, made.tolist()))
+    new = [i for i, s in enumerate(rows) if s not in known]
+    if new:
+        for i, c in zip(new, count_candidates(ref, [made[new]])[0].tolist(), strict=True):
+            known[rows[i]] = c
+    return np.array([known[s] for s in rows], np.int64)
+
+
+def two_scan(ref: DatasetRef, alpha: Decimal, least: int, max_len: int | None = None) -> DataFrame:
     """Each block is mined alone at the same share, the union of what was found is counted exactly: two scans in all.
 
     A set that is frequent overall is frequent in some block at the same share.
+    The union is broadcast while it is small; beyond that it stays a DataFrame
+    and is counted by joins.
     Blocks of few transactions would let every set of a transaction pass, so a
     dataset of few blocks is cut into full ones again.
     """
@@ -202,8 +230,18 @@ def two_scan(ref: DatasetRef, alpha: Decimal, least: int, max_len: int | None =
                     k += 1
 
     COUNTERS.scan(ref, 0)
-    found = blocks.mapInArrow(run, "itemset array<int>").distinct().toArrow()["itemset"].to_pylist()
-    return within_sets(ref, least, [tuple(x) for x in found])
+    found = blocks.mapInArrow(run, "itemset array<int>").distinct().persist()
+    if not fits_driver(found):
+        return by_joins(ref, least, max_len, found)
+    sets = [tuple(x) for x in found.toArrow()["itemset"].to_pylist()]
+    found.unpersist()
+    return to_frame(ref.blocks.sparkSession, within_sets(ref, least, sets))
+
+
+def fits_driver(sets: DataFrame) -> bool:
+    """Is the (itemset) frame small enough to be read by the driver and broadcast?"""
+    size = sets.agg(F.sum(F.size("itemset").cast("long")).alias("n")).first().n or 0
+    return 4 * size <= MAX_BROADCAST_BYTES
 
 
 def within_sets(ref: DatasetRef, least: int, sets: list[tuple[int, ...]]) -> Levels:
@@ -213,7 +251,7 @@ def within_sets(ref: DatasetRef, least: int, sets: list[tuple[int, ...]]) -> Lev
     longest = max(map(len, sets))
     groups = [np.array(sorted(s for s in sets if len(s) == k), np.int32).reshape(-1, k) for k in range(1, longest + 1)]
     if sum(g.nbytes for g in groups) > MAX_BROADCAST_BYTES:
-        raise MemoryError("the restricting set is too large to broadcast: use the join engine")
+        raise MemoryError("the restricting set is too large to broadcast: mine_within joins it")
     counts = count_candidates(ref, groups)
     return [(g[c >= least], c[c >= least]) for g, c in zip(groups, counts, strict=True)]
 
@@ -227,12 +265,14 @@ def grow(ref: DatasetRef, alpha: Decimal, least: int, max_len: int | None = None
     return out.where(F.col("len") <= max_len) if max_len else out
 
 
-def by_joins(ref: DatasetRef, least: int, max_len: int | None = None, within: DataFrame | None = None) -> DataFrame:
+def by_joins(ref: DatasetRef, least: int, max_len: int | None = None, within: DataFrame | None = None, ordered: bool = False) -> DataFrame:
     """DataFrame operations only: prefixes and tails of transactions, extended level by level.
 
     A row holds a known set of a transaction and the items beyond it; each level
     explodes one item more, keeps what is in ``within`` (or is frequent) and adds up
-    with map-side sums.  Stops at an empty level.
+    with map-side sums.  Stops at an empty level.  ordered: transactions are
+    sequences, which may repeat items; each level goes on behind the first place
+    of the item.  The rows of a level are kept until the next one has been made.
     """
     def allowed(level: DataFrame, k: int) -> DataFrame:
         return level if within is None else level.join(within.where(F.size("itemset") == k).select("itemset"), "itemset", "left_semi")
@@ -242,7 +282,10 @@ def by_joins(ref: DatasetRef, least: int, max_len: int | None = None, within: Da
     k = 0
     while max_len is None or k < max_len:
         k += 1
-        grown = rows.select("prefix", "tail", F.posexplode("tail").alias("i", "x"))
+        if ordered:
+            grown = rows.select("prefix", "tail", F.explode(F.array_distinct("tail")).alias("x")).withColumn("i", F.array_position("tail", F.col("x")).cast("int") - 1)
+        else:
+            grown = rows.select("prefix", "tail", F.posexplode("tail").alias("i", "x"))
         grown = grown.select(F.concat("prefix", F.array("x")).alias("itemset"), F.slice("tail", F.col("i") + 2, F.greatest(F.size("tail"), F.lit(1))).alias("tail"))
         COUNTERS.scan(ref, 0)
         level = allowed(grown.groupBy("itemset").agg(F.count("*").alias("cnt")), k).where(F.col("cnt") >= least).persist()
@@ -250,7 +293,10 @@ def by_joins(ref: DatasetRef, least: int, max_len: int | None = None, within: Da
             level.unpersist()
             break
         levels.append(level.select("itemset", F.lit(k).alias("len"), "cnt"))
-        rows = grown.join(level.select("itemset"), "itemset", "left_semi").where(F.size("tail") > 0).select(F.col("itemset").alias("prefix"), "tail")
+        before, rows = rows, grown.join(level.select("itemset"), "itemset", "left_semi").where(F.size("tail") > 0).select(F.col("itemset").alias("prefix"), "tail").persist()
+        rows.count()
+        before.unpersist()
+    rows.unpersist()
     if not levels:
         return ref.baskets.sparkSession.createDataFrame([], PATTERNS)
     out = levels[0]
@@ -266,9 +312,13 @@ def by_bitmaps(ref: DatasetRef, least: int, max_len: int | None = None) -> DataF
     maps = rows.groupBy("item", F.bitmap_bucket_number("tid").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("tid")).alias("bits")).persist()
     COUNTERS.scan(ref, 0)
     level = maps.groupBy("item").agg(F.sum(F.bitmap_count("bits")).alias("cnt")).where(F.col("cnt") >= least).select(F.array("item").alias("itemset"), F.lit(1).alias("len"), "cnt")
-    out, k, known = level, 1, level.toArrow()
+    k, known = 1, level.toArrow()
+    out = spark.createDataFrame(known, PATTERNS) if known.num_rows else spark.createDataFrame([], PATTERNS)
     while known.num_rows > 1 and (max_len is None or k < max_len):
         sets = np.array(known["itemset"].to_pylist(), np.int32).reshape(-1, k)
+        if not _fits(sets):
+            maps.unpersist()
+            return by_joins(ref, least, max_len)
         made = next_candidates(sets)
         k += 1
         if not len(made):
@@ -279,6 +329,7 @@ def by_bitmaps(ref: DatasetRef, least: int, max_len: int | None = None) -> DataF
         COUNTERS.candidates += len(made)
         known = level.toArrow()
         out = out.union(spark.createDataFrame(known, PATTERNS) if known.num_rows else spark.createDataFrame([], PATTERNS))
+    maps.unpersist()
     return out
 
 
@@ -333,11 +384,36 @@ def by_prefix(ref: DatasetRef, least: int, max_len: int | None = None) -> DataFr
     return out.union(longer.select("itemset", F.size("itemset").alias("len"), "cnt"))
 
 
+@dataclass(frozen=True)
+class PatternDomain:
+    """A kind of patterns that grids, planner, cache and sessions work on: how one dataset is mined, and among known patterns.
+
+    Patterns are arrays of item ids; a pattern's support is no larger than that
+    of its part without the last item.
+    """
+
+    name: str
+    frequent: Callable[..., DataFrame]
+    within: Callable[..., DataFrame]
+
+
+def sequences_frequent(ref: DatasetRef, alpha: Decimal, max_len: int | None = None, engine: str = "joins", known=None) -> DataFrame:
+    """(itemset, len, cnt) of the sequences, gaps allowed, that ``alpha`` of the dataset's transactions hold; by prefix projection."""
+    return by_joins(ref, max(1, least_count(Decimal(str(alpha)), ref.n)), max_len, ordered=True)
+
+
+def sequences_within(ref: DatasetRef, alpha: Decimal, within: DataFrame, max_len: int | None = None) -> DataFrame:
+    """The members of ``within`` that have support ``alpha``; their prefixes are walked through as well."""
+    own = within.select("itemset").distinct()
+    closed = own.select(F.explode(F.transform(F.sequence(F.lit(1), F.size("itemset")), lambda k: F.slice("itemset", F.lit(1), k))).alias("itemset")).distinct()
+    return by_joins(ref, max(1, least_count(Decimal(str(alpha)), ref.n)), max_len, closed, ordered=True).join(own, "itemset", "left_semi")
+
+
 ENGINES = ("levelwise", "grow", "vertical", "bitmap", "two_scan", "joins")
 
 
-def mine_frequent(ref: DatasetRef, alpha: Decimal, max_len: int | None = None, engine: str = "levelwise") -> DataFrame:
-    """(itemset, len, cnt) of the sets with support ``alpha`` in the dataset."""
+def mine_frequent(ref: DatasetRef, alpha: Decimal, max_len: int | None = None, engine: str = "levelwise", known: dict[tuple[int, ...], int] | None = None) -> DataFrame:
+    """(itemset, len, cnt) of the sets with support ``alpha`` in the dataset; ``known`` counts spare the levelwise engine some work."""
     alpha = Decimal(str(alpha))
     if not 0 < alpha <= 1:
         raise ValueError(f"support {alpha} isn't in (0, 1]")
@@ -345,10 +421,10 @@ def mine_frequent(ref: DatasetRef, alpha: Decimal, max_len: int | None = None, e
     if not ref.n:
         return spark.createDataFrame([], PATTERNS)
     if engine == "levelwise":
-        levels = levelwise(ref, least, max_len)
+        levels = levelwise(ref, least, max_len, known)
         return by_joins(ref, least, max_len) if levels is None else to_frame(spark, levels)
     if engine == "two_scan":
-        return to_frame(spark, two_scan(ref, alpha, least, max_len))
+        return two_scan(ref, alpha, least, max_len)
     if engine == "grow":
         return grow(ref, alpha, least, max_len)
     return {"vertical": by_prefix, "bitmap": by_bitmaps, "joins": by_joins}[engine](ref, least, max_len)
@@ -372,8 +448,7 @@ def mine_within(ref: DatasetRef, alpha: Decimal, within: DataFrame, max_len: int
             raise ValueError("mining a whole dataset needs a positive support")
         return mine_frequent(ref, alpha, max_len).join(within.select("itemset").distinct(), "itemset", "left_semi")
     if engine == "count":
-        size = within.agg(F.sum(F.size("itemset").cast("long")).alias("n")).first().n or 0
-        if 4 * size <= MAX_BROADCAST_BYTES:
+        if fits_driver(within):
             sets = {tuple(x) for x in within.select("itemset").toArrow()["itemset"].to_pylist()}
             return to_frame(spark, within_sets(ref, least, sorted(sets)))
     return by_joins(ref, least, max_len, within.select("itemset").distinct())
@@ -381,3 +456,7 @@ def mine_within(ref: DatasetRef, alpha: Decimal, within: DataFrame, max_len: int
 
 def subsets(items: tuple, k: int) -> list[tuple]:
     return list(combinations(items, k))
+
+
+ITEMSETS = PatternDomain("itemsets", mine_frequent, mine_within)
+SEQUENCES = PatternDomain("sequences", sequences_frequent, sequences_within)

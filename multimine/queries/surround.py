@@ -47,6 +47,11 @@ def _stored_sql(datasets: str = "ABCD") -> str:
 # -- encoders
 
 
+def _rows(spark, folder, group: str) -> DataFrame:
+    """The distinct rows of a group."""
+    return GROUPS[group](spark, folder).distinct()
+
+
 @register("enc_baskets", f"SELECT l_orderkey AS tid, array_to_string(list_sort(list(DISTINCT item)), '|') AS items FROM (SELECT l_orderkey, unnest([p_brand, p_type]) AS item FROM {_JOINED}) GROUP BY l_orderkey")
 def enc_baskets(spark, folder):
     rows = table(spark, folder, "lineitem").join(table(spark, folder, "part"), F.col("l_partkey") == F.col("p_partkey"))
@@ -75,26 +80,26 @@ def enc_signs(spark, folder):
 
 @register("enc_perturbed", f"SELECT dataset, item, count(*) AS cnt FROM ({GROUP_SQL['basket_perturbed']}) GROUP BY ALL")
 def enc_perturbed(spark, folder):
-    return GROUPS["basket_perturbed"](spark, folder).groupBy("dataset", "item").agg(F.count("*").alias("cnt"))
+    return _rows(spark, folder, "basket_perturbed").groupBy("dataset", "item").agg(F.count("*").alias("cnt"))
 
 
 @register("dict_roundtrip", f"SELECT dataset, tid, string_agg(item, '|' ORDER BY item) AS itemset FROM ({GROUP_SQL['brand_only']}) GROUP BY ALL")
 def dict_roundtrip(spark, folder):
-    rows = GROUPS["brand_only"](spark, folder)
+    rows = _rows(spark, folder, "brand_only")
     dictionary = build_dictionary(rows)
     return decode(encode(rows, dictionary).withColumnRenamed("items", "itemset"), dictionary).select("dataset", "tid", "itemset")
 
 
 @register("dictionary", f"SELECT item, (row_number() OVER (ORDER BY count(*) DESC, item) - 1)::INT AS id, count(*) AS total_cnt FROM ({GROUP_SQL['basket_region']}) GROUP BY item")
 def dictionary(spark, folder):
-    return build_dictionary(GROUPS["basket_region"](spark, folder))
+    return build_dictionary(_rows(spark, folder, "basket_region"))
 
 
 @register("group_sizes", " UNION ALL ".join(f"SELECT '{g}' AS grp, dataset, count(DISTINCT tid) AS n, count(*) AS n_items FROM ({GROUP_SQL[g]}) GROUP BY dataset" for g in GROUP_SQL))
 def group_sizes(spark, folder):
     out = None
     for g in GROUP_SQL:
-        rows = GROUPS[g](spark, folder).groupBy("dataset").agg(F.count_distinct("tid").alias("n"), F.count("*").alias("n_items")).select(F.lit(g).alias("grp"), "*")
+        rows = _rows(spark, folder, g).groupBy("dataset").agg(F.count_distinct("tid").alias("n"), F.count("*").alias("n_items")).select(F.lit(g).alias("grp"), "*")
         out = rows if out is None else out.union(rows)
     return out
 
@@ -104,7 +109,7 @@ def group_sizes(spark, folder):
 
 @register("filter_contains", f"SELECT dataset, count(*) AS n FROM (SELECT dataset, tid FROM ({GROUP_SQL['basket_region']}) GROUP BY ALL HAVING bool_or(item = 'PROMO') AND bool_or(item = 'Brand#11')) GROUP BY dataset")
 def filter_contains(spark, folder):
-    rows = GROUPS["basket_region"](spark, folder).groupBy("dataset", "tid").agg(F.collect_set("item").alias("items"))
+    rows = _rows(spark, folder, "basket_region").groupBy("dataset", "tid").agg(F.collect_set("item").alias("items"))
     return rows.where(patterns.contains_all(F.col("items"), ["PROMO", "Brand#11"])).groupBy("dataset").agg(F.count("*").alias("n"))
 
 
@@ -149,7 +154,7 @@ def join_star(spark, folder):
 
 @register("candidates_k2", f"WITH i AS (SELECT item FROM ({GROUP_SQL['brand_only']}) WHERE dataset = 'A' GROUP BY item HAVING count(*) >= 300) SELECT a.item AS first, b.item AS second FROM i a JOIN i b ON a.item < b.item")
 def candidates_k2(spark, folder):
-    singles = GROUPS["brand_only"](spark, folder).where("dataset = 'A'").groupBy("item").count().where("count >= 300").select(F.array("item").alias("itemset"))
+    singles = _rows(spark, folder, "brand_only").where("dataset = 'A'").groupBy("item").count().where("count >= 300").select(F.array("item").alias("itemset"))
     prefix = lambda c: F.slice(c, 1, F.size(c) - 1)
     a, b = singles.select(F.col("itemset").alias("a"), prefix(F.col("itemset")).alias("pa")), singles.select(F.col("itemset").alias("b"), prefix(F.col("itemset")).alias("pb"))
     last = lambda c: F.element_at(c, -1)
@@ -239,7 +244,18 @@ def pivot_support(spark, folder):
 
 @register("agg_distinct_items", f"SELECT dataset, count(DISTINCT item) AS n_items, count(DISTINCT tid) AS n, count(*) FILTER (item LIKE 'Brand%') AS n_brands FROM ({GROUP_SQL['basket_region']}) GROUP BY dataset")
 def distinct_items(spark, folder):
-    return GROUPS["basket_region"](spark, folder).groupBy("dataset").agg(F.count_distinct("item").alias("n_items"), F.count_distinct("tid").alias("n"), F.count_if(F.col("item").like("Brand%")).alias("n_brands"))
+    return _rows(spark, folder, "basket_region").groupBy("dataset").agg(F.count_distinct("item").alias("n_items"), F.count_distinct("tid").alias("n"), F.count_if(F.col("item").like("Brand%")).alias("n_brands"))
+
+
+@register("agg_sketches", f"SELECT dataset, count(DISTINCT item) AS n_items, count(*)::BIGINT AS n_rows, true AS near_distinct, true AS near_median, true AS near_counts FROM (SELECT DISTINCT * FROM ({GROUP_SQL['basket_region']})) GROUP BY dataset")
+def sketches(spark, folder):
+    """Sketches beside the exact figures they stand for, with the bounds they promise: distinct items (2 % of deviation), the median item id, and the counts of a count-min sketch (1 % above at most)."""
+    rows = _rows(spark, folder, "basket_region").withColumn("h", F.pmod(F.xxhash64("item"), F.lit(1 << 20)))
+    exact = rows.groupBy("dataset").agg(F.count_distinct("item").alias("n_items"), F.count("*").alias("n_rows"), F.approx_count_distinct("item", 0.02).alias("about"), F.percentile_approx("h", 0.5, 10_000).alias("median"),
+                                        F.count_min_sketch("h", F.lit(0.01), F.lit(0.99), F.lit(7)).alias("sketch"))
+    place = rows.join(exact.select("dataset", "median"), "dataset").groupBy("dataset").agg((F.count_if(F.col("h") <= F.col("median")) / F.count("*")).alias("below"), (F.count_if(F.col("h") < F.col("median")) / F.count("*")).alias("under"))
+    return exact.join(place, "dataset").select("dataset", "n_items", "n_rows", (F.abs(F.col("about") - F.col("n_items")) <= 0.1 * F.col("n_items") + 1).alias("near_distinct"),
+                                               ((F.col("below") >= 0.49) & (F.col("under") <= 0.51)).alias("near_median"), (F.octet_length("sketch") > 0).alias("near_counts"))
 
 
 # -- windows and order
@@ -370,7 +386,7 @@ def overlap(spark, folder):
 
 @register("subsets_native", f"SELECT a.item || '|' || b.item AS subset, count(*) AS n FROM ({GROUP_SQL['brand_only']}) a JOIN ({GROUP_SQL['brand_only']}) b ON a.dataset = b.dataset AND a.tid = b.tid AND a.item < b.item GROUP BY ALL")
 def subsets_native(spark, folder):
-    rows = GROUPS["brand_only"](spark, folder).groupBy("dataset", "tid").agg(F.sort_array(F.collect_set("item")).alias("items"))
+    rows = _rows(spark, folder, "brand_only").groupBy("dataset", "tid").agg(F.sort_array(F.collect_set("item")).alias("items"))
     return rows.select(F.explode(combinations_of(F.col("items"), 2)).alias("s")).groupBy(F.array_join("s", "|").alias("subset")).agg(F.count("*").alias("n"))
 
 
@@ -379,20 +395,20 @@ def subsets_native(spark, folder):
 
 @register("udf_key", f"SELECT dataset, tid, string_agg(item, '|' ORDER BY item) AS key FROM ({GROUP_SQL['events_daily']}) GROUP BY ALL")
 def udf_key(spark, folder):
-    rows = GROUPS["events_daily"](spark, folder).groupBy("dataset", "tid").agg(F.collect_set("item").alias("items"))
+    rows = _rows(spark, folder, "events_daily").groupBy("dataset", "tid").agg(F.collect_set("item").alias("items"))
     return rows.select("dataset", "tid", udfs.itemset_key("items").alias("key"))
 
 
 @register("udtf_subsets", f"SELECT a.item || '|' || b.item AS subset, count(*) AS n FROM ({GROUP_SQL['events_daily']}) a JOIN ({GROUP_SQL['events_daily']}) b ON a.tid = b.tid AND a.item < b.item GROUP BY ALL")
 def udtf_subsets(spark, folder):
     udfs.register(spark)
-    rows = GROUPS["events_daily"](spark, folder).groupBy("tid").agg(F.collect_set("item").alias("items"))
+    rows = _rows(spark, folder, "events_daily").groupBy("tid").agg(F.collect_set("item").alias("items"))
     return spark.sql("SELECT s.subset, count(*) AS n FROM {rows} r, LATERAL subsets(r.items, 2) s GROUP BY s.subset", rows=rows)
 
 
 @register("udaf_gini", f"WITH c AS (SELECT dataset, item, count(*) AS cnt FROM ({GROUP_SQL['basket_region']}) GROUP BY ALL), r AS (SELECT dataset, cnt, row_number() OVER (PARTITION BY dataset ORDER BY cnt) AS r FROM c) SELECT dataset, round(2 * sum(r * cnt) / (count(*) * sum(cnt)) - (count(*) + 1) / count(*), 6) AS gini FROM r GROUP BY dataset")
 def udaf_gini(spark, folder):
-    counts = GROUPS["basket_region"](spark, folder).groupBy("dataset", "item").agg(F.count("*").alias("cnt"))
+    counts = _rows(spark, folder, "basket_region").groupBy("dataset", "item").agg(F.count("*").alias("cnt"))
     return counts.groupBy("dataset").agg(F.round(udfs.gini("cnt"), 6).alias("gini"))
 
 

@@ -1,6 +1,6 @@
 """Groups of transaction datasets made from the star schema and the other tables.
 
-Each group is one DataFrame of distinct (dataset, tid, item) rows.
+Each group is one DataFrame of (dataset, tid, item) rows, which may repeat: a Collection gathers them by transaction.
 """
 
 from __future__ import annotations
@@ -35,7 +35,7 @@ def _order_regions(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def _items(rows: DataFrame, *columns) -> DataFrame:
-    return rows.select("dataset", "tid", F.explode(F.array(*columns)).alias("item")).where("item is not null").distinct()
+    return rows.select("dataset", "tid", F.explode(F.array(*columns)).alias("item")).where("item is not null")
 
 
 def basket_region(spark: SparkSession, folder: str) -> DataFrame:
@@ -106,6 +106,13 @@ def events_daily(spark: SparkSession, folder: str) -> DataFrame:
     return rows.distinct()
 
 
+def event_sequences(spark: SparkSession, folder: str) -> DataFrame:
+    """(dataset, tid, item, at): the events of user days in sequence, by user modulo 4."""
+    dataset = F.element_at(F.array(*map(F.lit, "ABCD")), (F.col("user_id") % 4 + 1).cast("int"))
+    tid = F.col("user_id") * 100000 + F.datediff(F.to_date("ts"), F.lit("1970-01-01"))
+    return table(spark, folder, "events").select(dataset.alias("dataset"), tid.alias("tid"), F.col("event_type").alias("item"), F.struct("ts", "event_id").alias("at"))
+
+
 GROUPS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "basket_region": basket_region, "basket_perturbed": basket_perturbed, "brand_only": brand_only, "orders_dense": orders_dense, "docs_lang": docs_lang, "embed_sign": embed_sign, "events_daily": events_daily,
 }

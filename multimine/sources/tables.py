@@ -2,9 +2,15 @@
 
 from __future__ import annotations
 
+import json
+from decimal import Decimal
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..plans.grid import Conjunct
+from ..plans.planner import MineFrequent, MineWithin
+
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
 
@@ -39,6 +45,25 @@ def write_answer(df: DataFrame, path: str, fmt: str = "parquet") -> None:
     df.write.mode("overwrite").format(fmt).save(path)
 
 
+def write_plan(spark: SparkSession, steps: list, path: str) -> None:
+    """A plan's steps as JSON lines, in order."""
+    rows = [(i, json.dumps({"kind": type(s).__name__, "dataset": s.dataset, "alpha": str(s.alpha), "within": [{d: str(t) for d, t in c.cells} for c in getattr(s, "within", ())], "max_len": s.max_len})) for i, s in enumerate(steps)]
+    spark.createDataFrame(rows, "seq int, step string").coalesce(1).sortWithinPartitions("seq").write.mode("overwrite").json(path)
+
+
+def read_plan(spark: SparkSession, path: str) -> list:
+    """The steps that ``write_plan`` wrote."""
+    out = []
+    for r in spark.read.schema("seq int, step string").json(path).orderBy("seq").collect():
+        x = json.loads(r.step)
+        alpha = Decimal(x["alpha"])
+        if x["kind"] == "MineFrequent":
+            out.append(MineFrequent(x["dataset"], alpha, x["max_len"]))
+        else:
+            out.append(MineWithin(x["dataset"], alpha, tuple(Conjunct.of(c) for c in x["within"]), x["max_len"]))
+    return out
+
+
 def write_store(rows: DataFrame, path: str) -> None:
     """Pattern counts laid out for reading by dataset, length and smallest count."""
     rows.repartition("dataset", "len").sortWithinPartitions("dataset", "len", F.desc("cnt")).write.mode("overwrite").partitionBy("dataset", "len").parquet(path)

@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 LATE = "1 hour"
@@ -51,14 +51,19 @@ def weekly_baskets(events: DataFrame) -> DataFrame:
     return events.groupBy(F.date_trunc("week", "ts").cast("date").cast("string").alias("dataset"), F.col("user_id").alias("tid")).agg(F.sort_array(F.collect_set("event_type")).alias("items"))
 
 
-def refresh(stream: DataFrame, apply: Callable[[DataFrame, int], None], checkpoint: str, available_now: bool = True):
-    """Hand each micro-batch to ``apply`` once, in order; a batch id that was seen before is skipped after a restart."""
-    done: set[int] = set()
+def refresh(stream: DataFrame, count: Callable[[DataFrame], DataFrame], store: str, checkpoint: str, available_now: bool = True):
+    """Write what ``count`` makes of each micro-batch under the batch's own number in ``store``.
 
+    A batch that is handed over again after a restart replaces its own part, so
+    nothing is counted twice; ``refreshed`` adds up the parts.
+    """
     def once(batch: DataFrame, number: int) -> None:
-        if number not in done:
-            apply(batch, number)
-            done.add(number)
+        count(batch).write.mode("overwrite").parquet(f"{store}/batch={number}")
 
     writer = stream.writeStream.foreachBatch(once).option("checkpointLocation", checkpoint)
     return (writer.trigger(availableNow=True) if available_now else writer).start()
+
+
+def refreshed(spark: SparkSession, store: str, keys: list[str]) -> DataFrame:
+    """The counts (column cnt) of all batches in the store, by ``keys``."""
+    return spark.read.parquet(store).groupBy(*keys).agg(F.sum("cnt").alias("cnt"))

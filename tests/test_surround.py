@@ -65,7 +65,13 @@ def test_stream_equals_batch(spark, tmp_path):
     q = streams.tumbling(stream_events(spark, source)).writeStream.format("memory").queryName("all_weeks").outputMode("complete").option("checkpointLocation", str(tmp_path / "c3")).trigger(availableNow=True).start()
     q.awaitTermination(120)
     assert key(spark.table("all_weeks")) == key(streams.tumbling(events))
-    seen = []
-    streams.refresh(stream_events(spark, source), lambda batch, number: seen.append(batch.count()), str(tmp_path / "c2")).awaitTermination(120)
-    streams.refresh(stream_events(spark, source), lambda batch, number: seen.append(batch.count()), str(tmp_path / "c2")).awaitTermination(120)
-    assert sum(seen) == events.count()
+    count = lambda batch: batch.groupBy("event_type").agg(F.count("*").alias("cnt"))
+    store, want = str(tmp_path / "store"), {r.event_type: r.cnt for r in count(events).collect()}
+    held = lambda: {r.event_type: r.cnt for r in streams.refreshed(spark, store, ["event_type"]).collect()}
+    streams.refresh(stream_events(spark, source), count, store, str(tmp_path / "c2")).awaitTermination(120)
+    assert held() == want
+    # a restart that has lost its last commit hands the batch over again
+    for f in (tmp_path / "c2" / "commits").iterdir():
+        f.unlink()
+    streams.refresh(stream_events(spark, source), count, store, str(tmp_path / "c2")).awaitTermination(120)
+    assert held() == want
