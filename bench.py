@@ -49,11 +49,12 @@ def main() -> None:
             ref.blocks.count()
         seconds[f"{kind}_encode"] = round(time.perf_counter() - t, 3)
         queries = random_queries(kind, 24, seed=1)
-        short = queries[:12]
+        short = queries[:6]
         run(collection, kind, short[:2], 2, "GQ", "I")  # compiles code
         for method, setting in HEADLINE:
             m = run(collection, kind, short, 6, method, setting)
             seconds[f"{kind}_random_b6_{method.lower()}_{setting.lower()}"] = round(m.batch_seconds, 3)
+            print(kind, method, setting, round(m.batch_seconds, 2), round(time.perf_counter() - began), file=sys.stderr, flush=True)
             notes[f"{kind}_{method.lower()}_{setting.lower()}"] = {"operators": m.operators, "scans": m.scans, "candidates": m.candidates, "precolored": round(m.precolored_share, 3)}
         t = time.perf_counter()
         for name in ("levelwise", "two_scan"):
