@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from multimine import _tokenizer_assets
+from multimine.llm import kernels as K
 from multimine.llm import decontaminate, lines, linededup, lmscore, minhash, packing, perplexity, secretscan, substring, trie, warc
 from multimine.llm.common import Scratch
 from multimine.llm.trie import EliasFano, NgramTrie
@@ -327,6 +328,23 @@ def test_line_field(docs, texts, empty, spark):
     assert lines.keep_good(docs, None).columns == docs.columns
 
 
+def test_line_field_learns_from_every_labelled_document(spark):
+    """More documents than any sample had: the field of all their runs, and the quantile of all good ones."""
+    rows = [(i, i % 3 != 0, "\n".join(f"{'BUY NOW!' if i % 3 == 0 and k != i % 7 else 'some words in a line of text here that says it'} {'|' * (i % 11 == k)}" for k in range(1 + i % 40))) for i in range(9000)]
+    runs = Counter()
+    for _, good, text in rows:
+        b = lines.read_block(*K.text_buffer(pa.array([text])))
+        runs.update((good, b.marks[at : at + lines.RUN_LINES].astype("<u2").tobytes()) for at in range(0, len(b.marks), lines.RUN_LINES))
+    both = [sorted((m, n) for (good, m), n in runs.items() if good == which) for which in (True, False)]
+    whole = lines.training_runs(*([np.frombuffer(m, "<u2") for m, _ in x] for x in both), *([n for _, n in x] for x in both))
+    want = lines.climb(lambda q: lines.slope(whole, lines.totals_of(whole), q))
+    docs = spark.createDataFrame([(i, t) for i, _, t in rows], "doc_id long, text string")
+    got = lines.fit_lines(docs, spark.createDataFrame([(i, int(g)) for i, g, _ in rows], "doc_id long, quality int"))
+    assert lines.totals_of(whole)[:2].sum() == sum(-(-(1 + i % 40) // lines.RUN_LINES) for i, _, _ in rows)
+    assert np.allclose(got.emit, want.emit, atol=1e-3) and np.allclose(got.move, want.move, atol=1e-3)
+    assert lines.low_quantile(spark.range(1001).select(F.col("id").alias("step")), 0.002) == 2 / lines.SHARE_STEPS
+
+
 def test_field_gradient_against_all_paths():
     """The likelihood by summing over every path, its gradient by differences."""
     rng = np.random.default_rng(6)
