@@ -1,7 +1,7 @@
 """Quality by the perplexity of a byte n-gram model of trusted text.
 
 Texts are read as bytes, each text closed and led by an edge symbol, so every
-character counts and an n-gram is a number.  N-grams of trusted documents are
+character counts and an n-gram is a number.  N-grams of all trusted documents but those held out are
 counted and joined with the counts of their contexts, order by order, which
 gives the shares and weights of interpolated modified Kneser-Ney smoothing.
 
@@ -20,6 +20,7 @@ from functools import reduce
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -31,8 +32,6 @@ ORDER = 5
 ALPHABET = 257
 QUANTILE = 0.995
 SLACK = 1.25
-#: Trusted documents of each language that the model is trained on, about, by a hash of the id; with more than LANGUAGES languages the same total is shared out.
-SAMPLE_DOCS, LANGUAGES = 5_000, 64
 #: Bytes of text whose n-grams one shard answers for, about.
 SHARD_BYTES = 64 << 20
 #: The last pass shuffles the packed texts in so many parts, one after the other, so that only one part's shuffle files are on disk.
@@ -59,16 +58,6 @@ def grams(data: np.ndarray, offs: np.ndarray, order: int = ORDER) -> tuple[np.nd
     return number[take], offs + np.arange(rows + 1)
 
 
-def _count(batches):
-    """Distinct n-grams of a task's texts with their counts, block by block: Spark adds them up before and after the shuffle."""
-    for batch in batches:
-        for _, _, data, offs in K.blocks(batch.column(0), 4 << 20):
-            seen, place = K.distinct(grams(data, offs)[0])
-            n = np.bincount(place)
-            for at in range(0, len(seen), 100_000):
-                yield pa.RecordBatch.from_arrays([pa.array(seen[at : at + 100_000]), pa.array(n[at : at + 100_000])], names=["gram", "n"])
-
-
 def discounts(t1: int, t2: int, t3: int, t4: int) -> list[float]:
     """What is taken off counts of 1, 2 and more, by how many n-grams were counted once to four times."""
     y = t1 / (t1 + 2 * t2) if t1 + t2 else 0.5
@@ -118,15 +107,30 @@ def held_out() -> F.Column:
     return F.pmod(F.xxhash64(F.lit("held out"), "doc_id"), F.lit(4)) == 0
 
 
-def training_ids(docs: DataFrame, trusted: DataFrame) -> DataFrame:
-    """The trusted documents of the sample: of each language those whose hashed id lies below a bound that leaves about as many as it may have; none that is held out."""
-    trusted = trusted.where(~held_out())
-    langs = docs.where("text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("lang").cast("string").alias("lang")).join(trusted, "doc_id", "left_semi")
-    sizes = langs.groupBy(F.col("lang").alias("of")).agg(F.count("*").alias("n"))
-    share = sizes.agg(F.greatest(F.lit(LANGUAGES), F.count("*")).alias("languages")).select((F.lit(SAMPLE_DOCS * LANGUAGES) / F.col("languages")).alias("most"))
-    bounds = sizes.join(F.broadcast(share)).select("of", (F.col("most") / F.col("n")).alias("part"))
-    place = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) / (1 << 30)
-    return langs.join(bounds, F.col("lang").eqNullSafe(F.col("of"))).where(place < F.col("part")).select("doc_id").distinct()
+def _ids(batches):
+    for b in batches:
+        for number, packed in zip(b["batch"].to_pylist(), b["packed"], strict=True):
+            ids = unpack_table(packed.as_py())["doc_id"].combine_chunks()
+            yield pa.RecordBatch.from_arrays([pa.array([number] * len(ids), pa.int64()), ids if isinstance(ids, pa.Array) else pa.concat_arrays(ids.chunks)], names=["batch", "doc_id"])
+
+
+def _count_own(held: pa.Table, own: pa.Table) -> pa.Table:
+    """Distinct n-grams of those of a batch's texts that it is told, with their counts."""
+    seen, n = np.zeros(0, np.int64), np.zeros(0, np.int64)
+    if held.num_rows and own.num_rows:
+        docs = unpack_table(held["packed"][0].as_py())
+        texts = docs["text"].filter(pc.is_in(docs["doc_id"], pc.unique(own["doc_id"].combine_chunks())))
+        seen, place = K.distinct(np.concatenate([np.zeros(0, np.int64), *(grams(data, offs)[0] for _, _, data, offs in K.blocks(texts))]))
+        n = np.bincount(place, minlength=len(seen))
+    return pa.table({"gram": pa.array(seen, pa.int64()), "n": pa.array(n, pa.int64())})
+
+
+def training_counts(held: DataFrame, labels: DataFrame, scratch: Scratch) -> DataFrame:
+    """(gram, n): the n-grams of all trusted documents that aren't held out; the batches are told which these are, so no text is shuffled but packed."""
+    trusted = trusted_ids(labels).where(~held_out())
+    own = scratch.save(held.mapInArrow(_ids, "batch long, doc_id long").join(trusted, "doc_id", "left_semi").select("batch", "doc_id"), "training")
+    counted = held.groupBy("batch").cogroup(own.groupBy("batch")).applyInArrow(_count_own, "gram long, n long")
+    return counted.groupBy("gram").agg(F.sum("n").alias("n"))
 
 
 def _lists(shards: int):
@@ -188,13 +192,10 @@ def _scorer(shards: int):
 def score_perplexity(docs: DataFrame, labels: DataFrame, scratch: Scratch, batch_bytes: int = BATCH_BYTES, shard_bytes: int = SHARD_BYTES) -> DataFrame:
     """doc_id, lang, n_bytes, perplexity by the model of the trusted documents; without any, every symbol is as likely."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"))
-    few = scratch.save(training_ids(texts, trusted_ids(labels)), "sample")
-    # a bounded sample's ids: SAMPLE_DOCS * LANGUAGES of them, about
-    counts = texts.join(F.broadcast(few), "doc_id", "left_semi").select("text").mapInArrow(_count, "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n"))
-    orders = count_joins(counts, scratch)
     dealt = Batches(scratch, texts, batch_bytes)
     shards = max(1, math.ceil(dealt.bytes / shard_bytes))
     held = dealt.table.select("batch", "packed")
+    orders = count_joins(training_counts(held, labels, scratch), scratch)
     lists = scratch.save(held.mapInArrow(_lists(shards), "batch long, shard long, grams binary"), "lists")
     asked = scratch.save(lists.groupBy("shard").applyInArrow(_distinct, "gram long"), "asked")
     known = probabilities(asked, orders, scratch)

@@ -16,7 +16,7 @@ from tokenizers import Tokenizer
 from multimine import _tokenizer_assets
 from multimine.llm import kernels as K
 from multimine.llm import decontaminate, lines, linededup, lmscore, minhash, packing, perplexity, secretscan, substring, trie, warc
-from multimine.llm.common import Scratch
+from multimine.llm.common import Batches, Scratch
 from multimine.llm.trie import EliasFano, NgramTrie
 
 FOLDER = "/root/testdata/sf0.001"
@@ -305,6 +305,16 @@ def test_mapped_trie_of_three_levels(tmp_path):
         assert at.tolist() == [place[k].get(tuple(q[: k + 1]), -1) for q in asked.tolist()]
 
 
+def test_perplexity_counts_every_trusted_document(spark):
+    """More documents of one language than any sample had: all bytes and ends of those that aren't held out."""
+    docs = spark.range(9000).select(F.col("id").alias("doc_id"), F.lit("en").alias("lang"), F.expr("repeat('né ', int(id % 7))").alias("text"))
+    labels = docs.select("doc_id", F.when(F.col("doc_id") % 10 == 0, 0).otherwise(1).alias("quality"), F.lit(0).alias("toxic"))
+    scratch = Scratch(spark, "test")
+    held = Batches(scratch, docs, 20_000).table.select("batch", "packed")
+    want = docs.where("doc_id % 10 > 0").where(~perplexity.held_out()).agg(F.sum(F.octet_length("text") + 1), F.count("*")).first()
+    assert want[1] > 5500 and perplexity.training_counts(held, labels, scratch).agg(F.sum("n")).first()[0] == want[0]
+
+
 def test_line_field(docs, texts, empty, spark):
     labels = spark.read.parquet(f"{FOLDER}/labels.parquet")
     field = lines.fit_lines(docs, labels)
