@@ -75,3 +75,13 @@ def test_stream_equals_batch(spark, tmp_path):
         f.unlink()
     streams.refresh(stream_events(spark, source), count, store, str(tmp_path / "c2")).awaitTermination(120)
     assert held() == want
+
+
+PLANS = ["plan_running", "plan_frequent_only", "plan_pair_separate", "plan_pair_local", "plan_pair_local_modified", "plan_pair_warm", "plan_pair_warm_local", "merge_table3", "order_exhaustive", "containment_table2", "plan_template_sizes"]
+
+
+@pytest.mark.parametrize("name", PLANS)
+def test_plans_are_carried_out_on_a_table(spark, sql, name):
+    """The figures come from the events, and equal the SQL."""
+    test_queries_equal_their_sql(spark, sql, name)
+    assert {"n_patterns", "n_cells"} & set(entry.queries()[name](spark, FOLDER).columns) and "events" in entry.oracle_sql()[name]
