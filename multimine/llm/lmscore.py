@@ -90,6 +90,16 @@ class Tokens:
         self.triple[at] = inverse
 
 
+def order_of(*keys: tuple[np.ndarray, int]) -> np.ndarray:
+    """The order of different rows by (key, bound) after (key, bound), keys non-negative and below their bounds: as one integer where it holds them all."""
+    if math.prod(max(1, n) for _, n in keys) >= 1 << 63:
+        return np.lexsort([k for k, _ in reversed(keys)])
+    one = np.zeros(len(keys[0][0]), np.int64)
+    for k, n in keys:
+        one = one * max(1, n) + k
+    return np.argsort(one)
+
+
 class Lists:
     """A batch's pairs and triples in the order in which shards are asked for them: by shard, then by the words' numbers."""
 
@@ -99,12 +109,14 @@ class Lists:
         parts = np.minimum(shards, 1 + (counts * (shards / (SPLIT_SHARE * max(1, tokens)))).astype(np.int64))
         mixed = K.mix64(ids.astype(np.uint64) + np.uint64(1))
         shard = (shard_of(mixed, shards)[a] + (mixed[b] % parts[a].astype(np.uint64)).astype(np.int64)) % shards
-        self.pair_order = np.lexsort((ids[b], ids[a], shard))
+        number = np.empty(len(ids), np.int64)  # the words' numbers, without gaps
+        number[np.argsort(ids)] = np.arange(len(ids))
+        self.pair_order = order_of((shard, shards), (number[a], len(ids)), (number[b], len(ids)))
         self.shard, self.a, self.b = shard[self.pair_order], a[self.pair_order], b[self.pair_order]
         rank = np.empty(len(a), np.int64)
         rank[self.pair_order] = np.arange(len(a))
         above, w = rank[t.triples >> 32], t.triples & 0xFFFFFFFF
-        self.triple_order = np.lexsort((ids[w], above))
+        self.triple_order = order_of((above, len(a)), (number[w], len(ids)))
         self.above, self.w = above[self.triple_order], w[self.triple_order]
 
     def cuts(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -221,24 +233,23 @@ def _answer_grams(asked: pa.Table) -> pa.Table:
     totals = np.zeros(len(first), np.int64)
     totals[a_place] = np.concatenate(ints("totals", np.int64))
     pair_a, pair_b, pair_n, pair_place = _merged(np.repeat(a_place, np.concatenate(a_fans)), np.concatenate(b), np.concatenate(ints("b_counts", np.uint32)))
-    triple_p, triple_c, triple_n, _ = _merged(np.repeat(pair_place, np.concatenate(b_fans)), np.concatenate(c), np.concatenate(ints("c_counts", np.uint32)))
+    triple_p, triple_c, triple_n, triple_place = _merged(np.repeat(pair_place, np.concatenate(b_fans)), np.concatenate(c), np.concatenate(ints("c_counts", np.uint32)))
     seen, deep = pair_n > 0, triple_n > 0
     rank = np.cumsum(seen) - 1  # a triple that was seen has a pair that was
     trie = shard_trie(first, totals, (pair_a[seen], pair_b[seen], pair_n[seen]), (rank[triple_p[deep]], triple_c[deep], triple_n[deep]))
-    del pair_a, pair_b, pair_n, pair_place, triple_p, triple_c, triple_n
-    folder, x, y, z = tempfile.mkdtemp(prefix="trie-"), [], [], []
+    folder = tempfile.mkdtemp(prefix="trie-")
     try:  # the trie lives in the task's own folder and goes with it; a task that runs again builds it again
         trie.save(folder)
         trie = NgramTrie.mapped(folder)
-        for f, af, s, bf, w in zip(firsts, a_fans, b, b_fans, c, strict=True):
-            at = trie.child(1, np.repeat(trie.child(0, np.zeros(len(f), np.int64), f), af), s)
-            under = trie.child(2, np.repeat(at, bf), w)
-            x.append(pack_ints(trie.codes(1, at)))
-            y.append(pack_ints(trie.weights(1, at)))
-            z.append(pack_ints(trie.codes(2, under)))
+        # each different n-gram is looked up once, however many lists have it
+        at = trie.child(1, trie.child(0, np.zeros(len(first), np.int64), first)[pair_a], pair_b)
+        under = trie.child(2, at[triple_p], triple_c)
+        pair_codes, pair_weights, triple_codes = trie.codes(1, at), trie.weights(1, at), trie.codes(2, under)
         del trie
     finally:
         shutil.rmtree(folder, ignore_errors=True)
+    told = lambda codes, place, lists: [pack_ints(codes[p]) for p in np.split(place, np.cumsum([len(x) for x in lists])[:-1])]
+    x, y, z = told(pair_codes, pair_place, b), told(pair_weights, pair_place, b), told(triple_codes, triple_place, c)
     return _answers(2, asked["batch"].to_pylist(), asked["shard"][0].as_py(), x, y, z)
 
 

@@ -38,12 +38,10 @@ class EliasFano:
         words = np.concatenate([packed, np.zeros(-len(packed) % 8 + 8, np.uint8)]).view("<u8")
         ones = np.concatenate([[0], np.cumsum(np.bitwise_count(words))]).astype(np.uint32 if n < 2**32 else np.uint64)
         low = np.zeros((n * bits + 7) // 8 + 16, np.uint8)
-        if bits:
-            rest = values & _U((1 << bits) - 1)
-            at = np.arange(n, dtype=np.int64) * bits
-            for b in range(bits):
-                place = at + b
-                np.bitwise_or.at(low, place >> 3, (((rest >> _U(b)) & _U(1)).astype(np.uint8) << (place & 7).astype(np.uint8)))
+        for at in range(0, n if bits else 0, 1 << 20):  # so many entries that their bits end with a byte
+            plain = np.unpackbits(values[at : at + (1 << 20)].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, count=bits, bitorder="little")
+            some = np.packbits(plain, bitorder="little")
+            low[at * bits // 8 : at * bits // 8 + len(some)] = some
         return cls({"low": low, "high": words, "ones": ones}, n, bits)
 
     def _lows(self, i: np.ndarray) -> np.ndarray:
@@ -59,7 +57,10 @@ class EliasFano:
         return first & _U((1 << self.low_bits) - 1)
 
     def _select(self, rank: np.ndarray, zeros: bool) -> np.ndarray:
-        """Place of the rank-th (from 0) zero or one of the high bits."""
+        """Place of the rank-th (from 0) zero or one of the high bits; where many are asked for, all are read off at once."""
+        if len(rank) * 4 >= len(self.high):
+            bits = np.unpackbits(np.asarray(self.high).view(np.uint8), bitorder="little")
+            return np.flatnonzero(bits == 0 if zeros else bits)[rank]
         base = np.arange(len(self.ones), dtype=np.int64) * 64 - self.ones if zeros else self.ones
         word = np.searchsorted(base, rank, "right") - 1
         left = rank - base[word]

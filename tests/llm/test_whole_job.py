@@ -9,7 +9,8 @@ import pytest
 from tokenizers import Tokenizer
 
 from multimine import _tokenizer_assets
-from multimine.llm import decontaminate, kernels, lines, lmscore, minhash, packing, secretscan, substring
+from multimine.llm import decontaminate, kernels, lines, lmscore, minhash, packing, secretscan, substring, trie
+from multimine.llm.common import pack_table, unpack_ints
 
 
 def test_a_pair_is_verified_although_an_earlier_band_agrees_in_eight_bits(spark):
@@ -134,3 +135,39 @@ def test_repetitive_texts_and_equal_items(spark):
     assert time.perf_counter() - began < 60
     assert (got[1].n_hit, got[1].n_items, got[1].longest_words, got[1].longest_start, got[1].longest_item) == (1_500_000, 1, 20_000, 0, "5000")
     assert (got[2].n_hit, got[2].n_items, got[2].longest_words) == (30, 1000, 30)
+
+
+def test_each_different_ngram_is_looked_up_once(monkeypatch):
+    docs = [(i, " ".join(f"w{(i % 3 + j * j) % 11}" for j in range(60))) for i in range(24)]
+    packed = [pack_table(pa.table({"doc_id": pa.array([d for d, _ in docs[k::4]], pa.int64()), "text": [t for _, t in docs[k::4]]})) for k in range(4)]
+    held = [pa.table({"batch": pa.array([k], pa.int64()), "packed": pa.array([p], pa.binary())}) for k, p in enumerate(packed)]
+    words = pa.Table.from_batches([r for h in held for r in lmscore._ask_words(1, 7, 2)(iter(h.to_batches()))])
+    told = lmscore._number_words(1)(words).to_pylist()
+    tokens = told[-1]["n"]
+    replies = [pa.Table.from_pylist([{k: r[k] for k in ("batch", "shard", "kind", "x", "y", "z")} for r in told if r["batch"] == k]) for k in range(4)]
+    asked = pa.concat_tables([lmscore._ask_grams(1, 7, 2, tokens)(h, r) for h, r in zip(held, replies, strict=True)])
+    seen, child = [], trie.NgramTrie.child
+    monkeypatch.setattr(trie.NgramTrie, "child", lambda self, level, parents, symbols: seen.append((level, len(symbols))) or child(self, level, parents, symbols))
+    answer = lmscore._answer_grams(asked)
+    texts = [["<s>", *t.split(), "</s>"] for _, t in docs]
+    assert sum(n for level, n in seen if level == 1) == len({p for t in texts for p in zip(t, t[1:], strict=False)})
+    assert sum(n for level, n in seen if level == 2) == len({p for t in texts for p in zip(t, t[1:], t[2:], strict=False)})
+    for row, b in zip(answer.to_pylist(), asked.to_pylist(), strict=True):
+        assert [len(unpack_ints(row[c], np.uint16)) for c in "xyz"] == [len(unpack_ints(b[c], np.uint32)) for c in ("b_counts", "b_counts", "c_counts")]
+
+
+def test_rows_are_ordered_by_one_integer_where_it_holds_all_keys():
+    rng = np.random.default_rng(4)
+    for bounds in ((3, 50, 50), (1 << 30, 1 << 30, 1 << 30)):
+        keys = np.unique(np.stack([rng.integers(0, n, 500) for n in bounds], axis=1), axis=0)
+        keys = keys[rng.permutation(len(keys))]
+        assert (keys[lmscore.order_of(*zip(keys.T, bounds, strict=True))] == keys[np.lexsort(keys.T[::-1])]).all()
+
+
+def test_elias_fano_holds_more_entries_than_it_packs_at_once():
+    values = np.cumsum(np.random.default_rng(5).integers(1, 90, (1 << 20) + 777)).astype(np.uint64)
+    level = trie.EliasFano.build(values)
+    some = np.concatenate([np.arange(5), np.arange((1 << 20) - 3, (1 << 20) + 3), [len(values) - 1]])
+    assert (level.access(some) == values[some]).all()
+    assert (level.access(np.arange(len(values))) == values).all()
+    assert (level.find(values) == np.arange(len(values))).all() and level.find(values[:1] - np.uint64(1)).tolist() == [-1]
