@@ -232,11 +232,12 @@ _RUNS = {"marks": "<u2", "states": "<u1", "sizes": "<i4", "counts": "<i8", "kind
 
 
 def training_runs(good: list[np.ndarray], bad: list[np.ndarray], n_good: list[int], n_bad: list[int]) -> Runs:
-    """The runs of both kinds, and every second good run with a bad one put into its middle."""
+    """The runs of both kinds, and every good run with a bad one put into its middle, over and over until every bad one has been put somewhere."""
     ones, zeros = (lambda r: np.ones(len(r), np.uint8)), (lambda r: np.zeros(len(r), np.uint8))
     runs = [(r, ones(r), n, 0) for r, n in zip(good, n_good, strict=True)] + [(r, zeros(r), n, 1) for r, n in zip(bad, n_bad, strict=True)]
-    for i, (r, n) in enumerate(zip(good[::2], n_good[::2], strict=True) if bad else ()):
-        b, half = bad[i % len(bad)], len(r) // 2
+    for i in range(max(len(good), len(bad)) if good and bad else 0):
+        r, b, n = good[i % len(good)], bad[i % len(bad)], n_good[i] if i < len(good) else n_bad[i]
+        half = len(r) // 2
         runs.append((np.concatenate([r[:half], b, r[half:]]), np.concatenate([ones(r[:half]), zeros(b), ones(r[half:])]), n, 2))
     return Runs(*(np.concatenate([r[i] for r in runs]).astype(_RUNS[n]) for i, n in enumerate(("marks", "states"))), *(np.array(x, _RUNS[n]) for n, x in (("sizes", [len(r[0]) for r in runs]), ("counts", [r[2] for r in runs]), ("kinds", [r[3] for r in runs]))))
 

@@ -171,3 +171,12 @@ def test_elias_fano_holds_more_entries_than_it_packs_at_once():
     assert (level.access(some) == values[some]).all()
     assert (level.access(np.arange(len(values))) == values).all()
     assert (level.find(values) == np.arange(len(values))).all() and level.find(values[:1] - np.uint64(1)).tolist() == [-1]
+
+
+@pytest.mark.parametrize("n_good, n_bad", [(7, 3), (2, 5), (4, 4), (3, 0)])
+def test_every_run_of_lines_takes_part_in_a_mixed_one(n_good, n_bad):
+    good, bad = [np.full(2, 10 + i, np.uint16) for i in range(n_good)], [np.full(3, 90 + i, np.uint16) for i in range(n_bad)]
+    runs = lines.training_runs(good, bad, list(range(1, n_good + 1)), list(range(1, n_bad + 1)))
+    mixed = np.repeat(runs.kinds == 2, runs.sizes)
+    assert set(runs.marks[mixed].tolist()) == ({int(x[0]) for x in good + bad} if n_bad else set())
+    assert (runs.states[mixed] == (runs.marks[mixed] < 90)).all()
